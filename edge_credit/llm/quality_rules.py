@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edge_credit.llm.support import SPACE_CLASS, SPACES, WORD_CLASS, fresh_name, text_or_empty
+from edge_credit.llm.support import SPACE_CLASS, WORD_CLASS, cut, fresh_name, text_or_empty
 
 SYMBOLS = "#*$%&|<>"
 LEAST_GROUP = 200
@@ -30,28 +30,35 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(text, f"{SPACE_CLASS}+"), lambda w: w != "")
 
 
-def base_measures(documents: DataFrame, *keep: str) -> DataFrame:
-    """``keep`` columns and n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed of each row.
+def bound(value: Column, body) -> Column:
+    """``body`` of a value that is worked out once, however often ``body`` uses it."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def covered_words(hashes: str) -> Column:
+    """How many words the windows cover that occur twice or more. Windows are 64-bit hashes in order. Most texts
+    repeat none, which a hash set tells; else one sort brings equal ones together, and a place that is marked
+    covers three words, or fewer where the next one begins."""
+    ranked = F.sort_array(F.transform(hashes, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+    again = bound(ranked, lambda s: F.filter(s, lambda x, k: F.coalesce(x["h"] == F.get(s, k - 1)["h"], F.lit(False)) | F.coalesce(x["h"] == F.get(s, k + 1)["h"], F.lit(False))))
+    places = F.sort_array(F.transform(again, lambda x: x["i"]))
+    start = F.struct(F.lit(-3).alias("last"), F.lit(0).cast("long").alias("n"))
+    total = F.aggregate(places, start, lambda acc, i: F.struct(i.alias("last"), (acc["n"] + F.least(F.lit(3), i - acc["last"])).alias("n")), lambda acc: acc["n"])
+    return F.when(F.size(F.array_distinct(hashes)) == F.size(hashes), F.lit(0).cast("long")).otherwise(total)
 
-    Repeats come from one sort of the windows' 64-bit hashes with their places: equal neighbours mark windows
-    that occur again, and a marked place covers three words, or fewer where the next one begins."""
+
+def base_measures(documents: DataFrame, *keep: str) -> DataFrame:
+    """``keep`` columns and n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed of each row."""
     text = text_or_empty()
-    bare = F.translate(text, SPACES, "")
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(WORD_CLASS))
-    first = documents.select(*keep, words_of(text).alias("_words"), F.length(bare).cast("long").alias("word_chars"), (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"), lines.alias("_lines"))
+    first = documents.select(*keep, words_of(text).alias("_words"), (F.length(text) - F.length(F.regexp_replace(text, f"[{SYMBOLS}]", ""))).cast("long").alias("n_symbols"), lines.alias("_lines"))
+    windows = F.slice(F.transform("_words", lambda w, i: F.xxhash64(w, F.get("_words", i + 1), F.get("_words", i + 2))), F.lit(1), F.greatest(F.size("_words") - 2, F.lit(0)))
     counted = first.select(
-        *keep, "_words", F.size("_words").cast("long").alias("n_words"), "word_chars", "n_symbols",
-        (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
+        *keep, F.size("_words").cast("long").alias("n_words"), F.length(F.array_join("_words", "")).cast("long").alias("word_chars"), "n_symbols",
+        (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"), windows.alias("_hashes"),
     )
-    shift = F.arrays_zip(F.col("_words").alias("a"), F.expr("slice(_words, 2, size(_words))").alias("b"), F.expr("slice(_words, 3, size(_words))").alias("c"))
-    windows = F.when(F.col("n_words") >= 3, F.expr("slice(_z, 1, size(_words) - 2)")).otherwise(F.expr("slice(_z, 1, 0)"))
-    hashed = counted.withColumn("_z", shift).withColumn("_w", F.array_sort(F.transform(windows, lambda z, i: F.struct(F.xxhash64(z["a"], z["b"], z["c"]).alias("h"), i.alias("i"))))).drop("_z", "_words")
-    neighbours = F.arrays_zip(F.col("_w").alias("x"), F.expr("slice(_w, 2, size(_w))").alias("after"), F.concat(F.array(F.lit(None).cast("struct<h:bigint,i:int>")), F.col("_w")).alias("before"))
-    marked = F.filter(F.slice(neighbours, F.lit(1), F.size("_w")), lambda t: F.coalesce(t["x"]["h"] == t["after"]["h"], F.lit(False)) | F.coalesce(t["x"]["h"] == t["before"]["h"], F.lit(False)))
-    placed = hashed.withColumn("_at", F.array_sort(F.transform(marked, lambda t: t["x"]["i"]))).drop("_w")
-    covered = F.aggregate("_at", F.struct(F.lit(-3).alias("last"), F.lit(0).cast("long").alias("n")), lambda acc, i: F.struct(i.alias("last"), (acc["n"] + F.least(F.lit(3), i - acc["last"])).alias("n")), lambda acc: acc["n"])
-    done = placed.withColumn("n_repeat_words", covered).drop("_at")
-    return done.withColumn("base_failed", (F.col("n_words") < 50) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 50)).select(*keep, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
+    done = counted.select(*keep, "n_words", "word_chars", "n_symbols", "n_dup_lines", covered_words("_hashes").alias("n_repeat_words"))
+    return done.withColumn("base_failed", (F.col("n_words") < 50) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 50))
 
 
 def adaptive_measures() -> dict[str, Column]:
@@ -112,8 +119,8 @@ def judge(documents: DataFrame, *keep: str) -> DataFrame:
     where Spark finds it small enough."""
     lang, source = fresh_name(documents, "lang"), fresh_name(documents, "source")
     named = documents.withColumn(lang, F.col("lang").cast("string")).withColumn(source, F.col("source").cast("string"))
-    measured = base_measures(named, *keep, lang, source)
-    bounds = thresholds(base_measures(named, lang, source), lang, source).alias("t")
+    measured = cut(base_measures(named, *keep, lang, source))
+    bounds = thresholds(measured, lang, source).alias("t")
     inside = F.lit(True)
     for m, c in adaptive_measures().items():
         inside = inside & F.coalesce(c.between(F.col(f"t.{m}_low"), F.col(f"t.{m}_high")), F.lit(True))
