@@ -4,7 +4,7 @@ A merge can only build a token of the vocabulary, so a place between two bytes t
 side inside any token is crossed by no merge, whatever surrounds it. Those places are certain cuts. The
 codec splits every word piece of the pre-tokeniser there, merges each fragment on its own and joins the
 results: exactly what the tokenizers library returns, from fragments that are short, repeat often and can
-be remembered. Memory is bounded: a table of remembered chunks holds at most ``remember`` of them.
+be remembered. Memory is bounded: a table of remembered chunks holds two generations of at most ``remember``.
 
 Edge cases: a null or empty text has no ids and decodes to the empty text; special tokens in a text become
 their own id, as the library does when it isn't told otherwise; a fragment of any length is merged in
@@ -40,17 +40,22 @@ def byte_letters() -> dict[str, int]:
 
 
 class Remembered(dict):
-    """A chunk of text -> its ids, worked out once; emptied when it holds ``limit`` chunks, so memory is bounded."""
+    """A chunk of text -> its ids, worked out once. At ``limit`` chunks a new generation begins; chunks of the one
+    before are taken over when they are met again, so what is frequent stays and memory is bounded."""
 
     def __init__(self, prefix: str, encode: Callable[[str], bytes], limit: int):
         super().__init__()
         self.prefix, self.encode, self.limit = prefix, encode, limit
+        self.before: dict[str, bytes] = {}
 
     def __missing__(self, chunk: str) -> bytes:
-        packed = self.encode(self.prefix + chunk)
-        if len(self) >= self.limit:
-            self.clear()
+        packed = self.before.get(chunk)
+        if packed is None:
+            packed = self.encode(self.prefix + chunk)
         if len(chunk) <= 64:
+            if len(self) >= self.limit:
+                self.before = dict(self)
+                self.clear()
             self[chunk] = packed
         return packed
 
@@ -58,7 +63,8 @@ class Remembered(dict):
 class FragmentCodec:
     """Encoder and decoder of one vocabulary file; ids are little-endian unsigned 32-bit bytes."""
 
-    def __init__(self, path: str, remember: int = 1 << 19):
+    def __init__(self, path: str, forced: bool = True, remember: int = 1 << 19):
+        self.forced = forced
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         letters = byte_letters()
@@ -90,8 +96,10 @@ class FragmentCodec:
         raw = piece.encode()
         if (known := self.vocab.get(raw)) is not None:
             ids = [known]  # merges of a token's own bytes end in that token
-        else:
+        elif self.forced:
             ids = [i for fragment in self.fragments(raw) for i in self.merge(fragment)]
+        else:
+            ids = self.merge(raw)
         return array("I", ids).tobytes() if LITTLE else np.array(ids, "<u4").tobytes()
 
     def encode_chunk(self, chunk: str) -> bytes:
@@ -122,14 +130,15 @@ class FragmentCodec:
         return b"".join(map(self.token_bytes.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
 
 
-_CODECS: dict[str, FragmentCodec] = {}
+_CODECS: dict[tuple[str, bool], FragmentCodec] = {}
 
 
-def codec(path: str) -> FragmentCodec:
-    """The codec of a vocabulary file, built once for each Python worker."""
-    if path not in _CODECS:
-        _CODECS[path] = FragmentCodec(path)
-    return _CODECS[path]
+def codec(path: str, forced: bool = True) -> FragmentCodec:
+    """The codec of a vocabulary file, built once for each Python worker. Without ``forced``, word pieces are
+    merged whole; the ids are the same."""
+    if (path, forced) not in _CODECS:
+        _CODECS[path, forced] = FragmentCodec(path, forced)
+    return _CODECS[path, forced]
 
 
 def encode_documents(documents: DataFrame, vocabulary: str, decode: bool = True, rows_at_once: int = 256) -> DataFrame:

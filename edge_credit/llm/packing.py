@@ -86,7 +86,7 @@ def pack_documents(
     little-endian unsigned 32-bit). Every id of every document, its closing ``end_id`` included, is in one piece."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(vocabulary)
+        own = codec(vocabulary, forced=False)
         ends_sentence = np.array([t.decode("utf-8", "ignore").endswith(SENTENCE_ENDS) for t in own.token_bytes])
         closing = np.array([end_id], "<u4").tobytes()
         task = TaskContext.get()
