@@ -96,9 +96,9 @@ def sound(vectors: DataFrame, vec_id: str, embedding: str, width: int) -> DataFr
     return vectors.select(F.col(vec_id).cast("long").alias("id"), v.alias("v")).where(F.col("id").isNotNull() & F.coalesce(fine, F.lit(False)) & (F.size("v") == width))
 
 
-def nearest(vectors: DataFrame, queries: F.Column, k: int = 20, vec_id: str = "vec_id", embedding: str = "embedding", trees: int = 48, share: float = 0.4, block_rows: int = 8192, query_rows: int = 8192, seed: int = 11) -> DataFrame:
+def nearest(vectors: DataFrame, queries: F.Column, k: int = 20, vec_id: str = "vec_id", embedding: str = "embedding", trees: int = 48, share: float = 0.45, least_rows: int = 512, block_rows: int = 8192, query_rows: int = 8192, seed: int = 11) -> DataFrame:
     """``query_id, rank, vec_id, score``. ``queries``: which rows ask. ``share``: of a block's rows, how many
-    candidates the trees gather at least; the measured recall is in the README."""
+    candidates the trees gather at least, and never fewer than ``least_rows``; the measured recall is in the README."""
     head = vectors.where(F.size(embedding) > 0).select(F.size(embedding).alias("w")).groupBy("w").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "w").first()
     width = head.w if head else 0
     rows = sound(vectors, vec_id, embedding, width)
@@ -113,7 +113,7 @@ def nearest(vectors: DataFrame, queries: F.Column, k: int = 20, vec_id: str = "v
         if left.num_rows and right.num_rows:
             ids, own = left.column("id").to_numpy(), right.column("id").to_numpy()
             x, q = (t.column("v").combine_chunks().flatten().to_numpy().reshape(-1, width) for t in (left, right))
-            least = max(4 * k, int(share * len(x)))
+            least = max(4 * k, least_rows, int(share * len(x)))
             for i, got in enumerate(Forest(x, trees, seed).candidates(q, least)):
                 near, score = best_of(x, ids, got, q[i], int(own[i]), k)
                 out[0] += [own[i]] * len(near)

@@ -114,7 +114,7 @@ class ToxicField:
             total += get(word[:n] + "~", 0.0)
         return total
 
-    def fit(self, sample: list[tuple[str, int]], rounds: int = 40, rate: float = 0.5, ridge: float = 1e-3, least: float = 0.015) -> ToxicField:
+    def fit(self, sample: list[tuple[str, int]], rounds: int = 40, rate: float = 0.5, ridge: float = 1e-3, least: float = 0.02) -> ToxicField:
         y = np.array([label for _, label in sample], float)
         self.prior = float(y.mean()) if len(y) else 0.0
         if not 0 < y.sum() < len(y):
@@ -129,7 +129,7 @@ class ToxicField:
             if label == 1 or zeros <= max(500, y.sum()):
                 kept.append(i)
         sample, texts, n1, n0, y = [sample[i] for i in kept], [texts[i] for i in kept], y.sum(), len(y) - y.sum(), y[kept]
-        few = max(3, round(least * n1))
+        few = max(5, round(least * n1))
         odds = {f: (c + 0.1) / (n1 + 0.2) / ((seen[0][f] + 0.1) / (n0 + 0.2)) for f, c in seen[1].items() if c >= few}
         toxic = {f for f, o in odds.items() if o > 12}
         names = {f: i for i, f in enumerate(sorted(f for f in odds if odds[f] > 3 or seen[1][f] + seen[0][f] >= 4 * few))}
