@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edge_credit.llm.support import cut
+from edge_credit.llm.support import cut, few, semi_join
 from edge_credit.llm.tiles import linked_groups
 
 SLOTS = 1 << 20
@@ -123,7 +123,7 @@ def enough(shared: np.ndarray, n_a: np.ndarray, n_b: np.ndarray, share: Fraction
 
 
 def classes_and_tiles(documents: DataFrame, words: int, share: Fraction, order: np.ndarray) -> DataFrame:
-    """Rows of every document: ``doc_id, n, digest, bits, keys`` (the shingles that open its tiles)."""
+    """``doc_id, n, digest, bits, keys`` (the shingles that open its tiles) of every row."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler(words)
@@ -143,6 +143,18 @@ def classes_and_tiles(documents: DataFrame, words: int, share: Fraction, order:
     return texts_of(documents).mapInArrow(work, "doc_id bigint, n bigint, digest binary, bits binary, keys array<bigint>")
 
 
+def sizes_and_digests(documents: DataFrame, words: int) -> DataFrame:
+    """``doc_id, n, digest`` of every row; the digest is null for an empty set."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Shingler(words)
+        for ids, texts in pieces(batches):
+            sets = [own.set_of(t) for t in texts]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets], pa.binary())], ["doc_id", "n", "digest"])
+
+    return texts_of(documents).mapInArrow(work, "doc_id bigint, n bigint, digest binary")
+
+
 def exact_links(pairs: DataFrame, members: DataFrame, documents: DataFrame, words: int, share: Fraction) -> DataFrame:
     """The pairs (a, b) of members (id, n, bits) whose sets reach ``share``: bit counts first, then intersection."""
 
@@ -168,19 +180,17 @@ def exact_links(pairs: DataFrame, members: DataFrame, documents: DataFrame, word
 
     def intersect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep, last, known = [], None, None
-            for a, raw_a, raw_b in zip(*(batch.column(c).to_pylist() for c in ("a", "set_a", "set_b")), strict=True):
-                if a != last:
-                    last, known = a, np.frombuffer(raw_a, np.uint64)
-                b = np.frombuffer(raw_b, np.uint64)
-                shared = len(np.intersect1d(known, b, assume_unique=True))
-                keep.append(enough(shared, len(known), len(b), share))
+            keep = []
+            for raw_a, raw_b in zip(*(batch.column(c).to_pylist() for c in ("set_a", "set_b")), strict=True):
+                a, b = np.frombuffer(raw_a, np.uint64), np.frombuffer(raw_b, np.uint64)
+                keep.append(enough(len(np.intersect1d(a, b, assume_unique=True)), len(a), len(b), share))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    wanted = likely.selectExpr("a as doc_id").unionByName(likely.selectExpr("b as doc_id")).distinct()
-    sets = texts_of(documents).join(wanted, "doc_id", "left_semi").mapInArrow(arrays, "id bigint, set binary").dropDuplicates(["id"])
-    sets = cut(sets)
-    both = likely.join(sets.selectExpr("id as b", "set as set_b"), "b").join(sets.selectExpr("id as a", "set as set_a"), "a")
+    ends = cut(likely.selectExpr("a as id", "a", "b", "0 as side").unionByName(likely.selectExpr("b as id", "a", "b", "1 as side")))
+    wanted = cut(ends.selectExpr("id as doc_id").distinct())
+    sets = semi_join(texts_of(documents), wanted, "doc_id").mapInArrow(arrays, "id bigint, set binary")
+    placed = sets.join(F.broadcast(ends) if few(ends) else ends, "id")  # each set goes to its pairs, dealt out by both ids
+    both = placed.groupBy("a", "b").agg(F.min(F.when(F.col("side") == 0, F.col("set"))).alias("set_a"), F.min(F.when(F.col("side") == 1, F.col("set"))).alias("set_b"))
     return both.select("a", "b", "set_a", "set_b").mapInArrow(intersect, "a bigint, b bigint")
 
 
@@ -188,12 +198,11 @@ def jaccard_components(documents: DataFrame, words: int = 5, share: Fraction = F
     """``doc_id, n_shingles, class_id, component_id`` for every row: the size of its set, the least doc_id of an
     equal set, and the least doc_id that links reach. Two sets link at ``share`` of their union."""
     order = frequent_order(documents, words)
-    rows = cut(classes_and_tiles(documents, words, share, order))
-    filled = rows.where("n > 0")
-    members = cut(filled.groupBy("digest", "n").agg(F.min("doc_id").alias("id"), F.min("bits").alias("bits")))
-    own = filled.join(members.select("digest", F.col("id").alias("doc_id")), ["digest", "doc_id"], "left_semi")
+    made = classes_and_tiles(documents, words, share, order).where("n > 0")
+    classes = cut(made.groupBy("digest", "n").agg(F.min("doc_id").alias("id"), F.min("bits").alias("bits"), F.any_value("keys").alias("keys")))
+    members = classes.select("digest", "id", "n", "bits")
     band = F.floor(F.log(F.col("n")) / F.lit(-math.log(float(share)) + 1e-9)).cast("long")
-    tiles = own.select(F.explode("keys").alias("tile"), band.alias("band"), F.col("doc_id").alias("id"))
+    tiles = classes.select(F.explode("keys").alias("tile"), band.alias("band"), "id")
     groups = linked_groups(tiles, lambda pairs: exact_links(pairs, members, documents, words, share))
     named = members.select("digest", "id")
     if groups is not None:
@@ -201,5 +210,6 @@ def jaccard_components(documents: DataFrame, words: int = 5, share: Fraction = F
     else:
         named = named.withColumn("root", F.col("id"))
     salted = named.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    rows = sizes_and_digests(documents, words)
     joined = rows.select("doc_id", "n", "digest", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int").alias("salt")).join(salted, ["digest", "salt"], "left")
     return joined.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("id", "doc_id").alias("class_id"), F.coalesce("root", "doc_id").alias("component_id"))

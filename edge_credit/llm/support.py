@@ -60,3 +60,19 @@ def held_out() -> Column:
 def spread(df: DataFrame, *keys: str) -> DataFrame:
     """Deal rows out evenly by a hash of ``keys``, to as many tasks as a shuffle has in this session."""
     return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *keys)
+
+
+SMALL_KEYS = 200_000
+
+
+def few(rows: DataFrame) -> bool:
+    """Whether ``rows``, narrow ones that are cut off already, are few enough to go to every task. They are counted."""
+    return rows.limit(SMALL_KEYS + 1).count() <= SMALL_KEYS
+
+
+def semi_join(rows: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """The rows whose ``key`` is among ``keys`` (one column, distinct, cut off already). Up to ``SMALL_KEYS`` keys,
+    which are counted first, go to every task so that the rows need not move; more are joined by a shuffle."""
+    if few(keys):
+        return rows.join(F.broadcast(keys), key, "left_semi")
+    return rows.join(keys, key, "left_semi")

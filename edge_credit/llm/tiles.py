@@ -40,7 +40,7 @@ def remaining_pairs(tiles: DataFrame) -> DataFrame:
     return met.select(F.least("s", "id").alias("a"), F.greatest("s", "id").alias("b")).distinct()
 
 
-def linked_groups(tiles: DataFrame, verify: Callable[[DataFrame], DataFrame], turns: int = 2) -> DataFrame | None:
+def linked_groups(tiles: DataFrame, verify: Callable[[DataFrame], DataFrame], turns: int = 1) -> DataFrame | None:
     """``node, root`` of all members with a link. ``tiles``: (tile, band, id), cut off already, tiles of two
     members at least; ``verify`` keeps the pairs (a, b) that are links."""
     links, groups = None, None
