@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -51,6 +52,8 @@ def threads(events: DataFrame) -> DataFrame:
 def collect_stream(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run a stream over what is there now, into a memory table."""
     writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
+    shared = stream.sparkSession.conf.get("spark.checkpoint.dir", None)
+    checkpoint = checkpoint or (f"{shared}/{name}_{uuid.uuid4().hex}" if shared else None)
     if checkpoint:
         writer = writer.option("checkpointLocation", checkpoint)
     query = writer.start()

@@ -16,6 +16,7 @@ from edge_credit.operators import baselines, coalitions, exact, layers, predict,
 from edge_credit.plans import cost
 from edge_credit.plans.explain import RunResult, explain
 from edge_credit.sources import coalition_source, graphs
+from edge_credit.streaming import edges as streams
 
 GRAPH = "event_thread_day"
 SUM = models.SumModel()
@@ -58,7 +59,12 @@ def small_packed(spark: SparkSession, d: str, how_many: int = 8, most: int = 30)
     """A few small fields and their packed form, for explainers that run many forward passes."""
     nodes, edges, targets = field(spark, d, how_many=how_many, most=most)
     gc = receptive.extract(edges, targets)
-    return gc, receptive.pack(gc, nodes)
+    return gc, receptive.pack(gc, scaled(nodes))
+
+
+def scaled(nodes: DataFrame) -> DataFrame:
+    """Features for classifiers: the first one, up to some hundreds, is brought to the size of the others."""
+    return nodes.withColumn("x", F.transform("x", lambda v, i: F.when(i == 0, v / 100).otherwise(v)))
 
 
 def classifier(features: int = 3, classes: int = 5) -> models.Gcn:
@@ -76,7 +82,7 @@ def sampled(**kw) -> Query:
 def gcn_run(model: Callable[[], object], **kw) -> Query:
     def query(s: SparkSession, d: str) -> DataFrame:
         nodes, edges, targets = field(s, d, how_many=10)
-        return explain(edges, nodes, targets, model(), **kw).attributions()
+        return explain(edges, scaled(nodes), targets, model(), **kw).attributions()
 
     return query
 
@@ -107,7 +113,7 @@ def method_table(s: SparkSession, d: str) -> DataFrame:
     """Mean fidelity by method on one graph: the reference method against baselines and controls."""
     nodes, edges, targets = field(s, d, how_many=10)
     model = classifier()
-    run = explain(edges, nodes, targets, model)
+    run = explain(edges, scaled(nodes), targets, model)
     scores = {"shapley": run.phi, "saliency": baselines.saliency(run.packed, model), "random": baselines.random_rank(run.gc), "degree": baselines.degree_rank(run.gc), "surrogate": baselines.linear_surrogate(run.packed, model), "node_shapley": baselines.node_shapley(run.packed, model)}
     rows = None
     for name, phi in scores.items():
@@ -122,7 +128,7 @@ def sample_sweep(s: SparkSession, d: str) -> DataFrame:
     model = classifier()
     truth, rows = None, None
     for k in (20, 80, 320, 1280):
-        run = explain(edges, nodes, targets, model, k=k, policy="random")
+        run = explain(edges, scaled(nodes), targets, model, k=k, policy="random")
         truth = truth if truth is not None else exact.shapley_enumerate(exact.game_table(run.packed, model)).persist()
         one = rank.against_truth(run.phi, truth).withColumn("k", F.lit(k))
         rows = one if rows is None else rows.unionByName(one)
@@ -135,7 +141,7 @@ def batch_sweep(s: SparkSession, d: str) -> DataFrame:
 
     nodes, edges, targets = field(s, d, how_many=2, least=40, most=60)
     gc = receptive.extract(edges, targets)
-    packed = receptive.pack(gc, nodes).persist()
+    packed = receptive.pack(gc, scaled(nodes)).persist()
     out = []
     for b in (1, 5, 10, 25, 50, 100, 200):
         began = time.perf_counter()
@@ -168,6 +174,19 @@ def day_players(s: SparkSession, d: str) -> DataFrame:
     return tidy(exact.shapley_walks(gc, nodes), "phi")
 
 
+def trained(s: SparkSession, d: str) -> DataFrame:
+    """A classifier trained on the shared-line graph of documents, explained on its smaller fields."""
+    nodes, edges, targets = field(s, d, "doc_shared_line", how_many=8, least=8, most=80)
+    model = baselines.trained_gcn_of(nodes, edges)
+    return explain(edges, nodes, targets, model, k=200).attributions()
+
+
+def stream_daily(s: SparkSession, d: str) -> DataFrame:
+    """Events per user and day, as a stream over the files that are there; late rows would be dropped."""
+    events = streams.event_stream(s, f"{d}/event[s].parquet")
+    return streams.collect_stream(streams.tumbling(events), "stream_daily_counts", "complete").withColumn("at", F.col("at").cast("timestamp_ntz"))
+
+
 def source_rows(s: SparkSession, d: str) -> DataFrame:
     coalition_source.register(s)
     return s.read.format("coalitions").options(n=30, k=25000, shards=4).load().groupBy("shard").agg(F.count(F.lit(1)).alias("rows"), F.sum("size").alias("edges"))
@@ -224,6 +243,8 @@ def queries() -> dict[str, Query]:
         "sample_sweep": sample_sweep,
         "batch_sweep": batch_sweep,
         "communication": communication,
+        "edge_shapley_trained": trained,
+        "stream_daily": stream_daily,
         "players_by_etype": typed_players,
         "players_by_day": day_players,
     }
@@ -322,6 +343,7 @@ def oracle_sql() -> dict[str, str]:
         "top_edges_10": f"{gc}, {WALKS}, rk AS (SELECT *, row_number() OVER (PARTITION BY target ORDER BY round(phi, 9) DESC, player_id) AS rank FROM phi) SELECT target, player_id, rank FROM rk WHERE rank <= 10",
         "fidelity_plus_minus": f"{gc}, {WALKS}, {FIDELITY} SELECT target, measure, setting, round(value, 6) + 0.0 AS value FROM fid",
         "fidelity_cube": f"{gc}, {WALKS}, {FIDELITY} SELECT measure, setting, round(avg(value), 4) + 0.0 AS value, count(*) AS n FROM fid GROUP BY CUBE (measure, setting)",
+        "stream_daily": "SELECT date_trunc('day', ts)::TIMESTAMP AS at, user_id, count(*) AS n FROM events GROUP BY ALL",
         "players_by_day": f"{fields_sql(player='day_ix')}, {WALKS} SELECT target, player_id, phi FROM phi",
         "players_by_etype": """WITH e AS (SELECT DISTINCT o_orderkey * 4 + 1 AS src, o_custkey * 4 AS dst, 'places' AS et FROM orders UNION ALL SELECT DISTINCT l_partkey * 4 + 2, l_orderkey * 4 + 1, 'contains' FROM lineitem),
           t AS (SELECT c_custkey * 4 AS target FROM customer ORDER BY c_custkey LIMIT 10), g AS (SELECT target, src, dst, et FROM t JOIN e ON e.dst = t.target UNION SELECT t.target, b.src, b.dst, b.et FROM t JOIN e a ON a.dst = t.target JOIN e b ON b.dst = a.src),
