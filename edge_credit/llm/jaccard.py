@@ -105,16 +105,25 @@ def frequent_order(documents: DataFrame, words: int) -> np.ndarray:
     return table
 
 
-def bitmap(hashes: np.ndarray) -> bytes:
-    bits = np.zeros(BITS, np.uint8)
-    bits[(hashes & np.uint64(BITS - 1)).astype(np.int64)] = 1
-    return np.packbits(bits).tobytes()
-
-
-def overlap_bound(a: np.ndarray, b: np.ndarray, n_a: np.ndarray, n_b: np.ndarray) -> np.ndarray:
-    """From above: every bit that only one bitmap has is an element that only that set has."""
-    only_a, only_b = np.bitwise_count(a & ~b).sum(1), np.bitwise_count(b & ~a).sum(1)
-    return np.minimum(n_a - only_a, n_b - only_b)
+def bitmap(hashes: np.ndarray, wide: bool = False) -> bytes:
+    """One bit for each hash: ``BITS`` bits, or ``wide``: four bits or more an element, so that long sets keep
+    their bits apart."""
+    width = max(BITS, 1 << (4 * len(hashes) - 1).bit_length()) if wide and len(hashes) else BITS
+    bits = np.zeros(width // 8, np.uint8)
+    at = hashes & np.uint64(width - 1)
+    np.bitwise_or.at(bits, (at >> np.uint64(3)).astype(np.int64), np.uint8(1) << (at & np.uint64(7)).astype(np.uint8))
+    return bits.tobytes()
+
+
+def overlap_bound(a: bytes, b: bytes, n_a: int, n_b: int) -> int:
+    """From above: every bit that only one bitmap has is an element that only that set has. The longer bitmap is
+    folded to the length of the shorter one."""
+    x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
+    if len(x) != len(y):
+        short = min(len(x), len(y))
+        x, y = (np.bitwise_or.reduce(z.reshape(-1, short), axis=0) for z in (x, y))
+    only_a, only_b = int(np.bitwise_count(x & ~y).sum()), int(np.bitwise_count(y & ~x).sum())
+    return min(n_a - only_a, n_b - only_b)
 
 
 def enough(shared: np.ndarray, n_a: np.ndarray, n_b: np.ndarray, share: Fraction) -> np.ndarray:
@@ -123,7 +132,7 @@ def enough(shared: np.ndarray, n_a: np.ndarray, n_b: np.ndarray, share: Fraction
 
 
 def classes_and_tiles(documents: DataFrame, words: int, share: Fraction, order: np.ndarray) -> DataFrame:
-    """``doc_id, n, digest, bits, keys`` (the shingles that open its tiles) of every row."""
+    """``doc_id, n, digest, bits, wide, keys`` (two bitmaps, and the shingles that open its tiles) of every row."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler(words)
@@ -136,11 +145,11 @@ def classes_and_tiles(documents: DataFrame, words: int, share: Fraction, order:
                 keys.append(s[np.lexsort((s, order[slots(s)]))[:most]].view(np.int64) if n else s.view(np.int64))
             flat = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(k) for k in keys])]), pa.int32()), pa.array(np.concatenate(keys) if keys else [], pa.int64()))
             yield pa.RecordBatch.from_arrays(
-                [pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array([bitmap(s) for s in sets], pa.binary()), flat],
-                ["doc_id", "n", "digest", "bits", "keys"],
+                [pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array([bitmap(s) for s in sets], pa.binary()), pa.array([bitmap(s, True) for s in sets], pa.binary()), flat],
+                ["doc_id", "n", "digest", "bits", "wide", "keys"],
             )
 
-    return texts_of(documents).mapInArrow(work, "doc_id bigint, n bigint, digest binary, bits binary, keys array<bigint>")
+    return texts_of(documents).mapInArrow(work, "doc_id bigint, n bigint, digest binary, bits binary, wide binary, keys array<bigint>")
 
 
 def sizes_and_digests(documents: DataFrame, words: int) -> DataFrame:
@@ -156,22 +165,22 @@ def sizes_and_digests(documents: DataFrame, words: int) -> DataFrame:
 
 
 def exact_links(pairs: DataFrame, members: DataFrame, documents: DataFrame, words: int, share: Fraction) -> DataFrame:
-    """The pairs (a, b) of members (id, n, bits) whose sets reach ``share``: bit counts first, then intersection."""
+    """The pairs (a, b) of members (id, n, bits, wide) whose sets reach ``share``: bit counts first, then intersection."""
 
     def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            n_a, n_b = (batch.column(c).to_numpy() for c in ("n_a", "n_b"))
-            bits = [np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, BITS // 64) for c in ("bits_a", "bits_b")]
-            keep = enough(overlap_bound(*bits, n_a, n_b), n_a, n_b, share)
-            yield batch.select(["a", "b"]).filter(pa.array(keep))
+            columns = (batch.column(c).to_pylist() for c in ("bits_a", "bits_b", "n_a", "n_b"))
+            keep = [enough(overlap_bound(x, y, n, m), n, m, share) for x, y, n, m in zip(*columns, strict=True)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    def side(s: str) -> DataFrame:
-        return members.selectExpr(f"id as {s}", f"n as n_{s}", f"bits as bits_{s}")
+    def within(pairs: DataFrame, column: str) -> DataFrame:
+        """The pairs that sizes and the bitmaps in ``column`` allow."""
+        for s in ("a", "b"):
+            pairs = pairs.join(members.selectExpr(f"id as {s}", f"n as n_{s}", f"{column} as bits_{s}"), s)
+        sized = pairs.where(f"least(n_a, n_b) * {share.denominator} >= greatest(n_a, n_b) * {share.numerator}")
+        return cut(sized.select("a", "b", "n_a", "n_b", "bits_a", "bits_b").mapInArrow(bounded, "a bigint, b bigint"))
 
-    sized = pairs.join(side("a"), "a").join(side("b"), "b").where(f"least(n_a, n_b) * {share.denominator} >= greatest(n_a, n_b) * {share.numerator}")
-    likely = cut(sized.select("a", "b", "n_a", "n_b", "bits_a", "bits_b").mapInArrow(bounded, "a bigint, b bigint"))
+    likely = within(within(pairs, "bits"), "wide")
 
     def arrays(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Shingler(words)
@@ -199,8 +208,8 @@ def jaccard_components(documents: DataFrame, words: int = 5, share: Fraction = F
     equal set, and the least doc_id that links reach. Two sets link at ``share`` of their union."""
     order = frequent_order(documents, words)
     made = classes_and_tiles(documents, words, share, order).where("n > 0")
-    classes = cut(made.groupBy("digest", "n").agg(F.min("doc_id").alias("id"), F.min("bits").alias("bits"), F.any_value("keys").alias("keys")))
-    members = classes.select("digest", "id", "n", "bits")
+    classes = cut(made.groupBy("digest", "n").agg(F.min("doc_id").alias("id"), F.min("bits").alias("bits"), F.min("wide").alias("wide"), F.any_value("keys").alias("keys")))
+    members = classes.select("digest", "id", "n", "bits", "wide")
     band = F.floor(F.log(F.col("n")) / F.lit(-math.log(float(share)) + 1e-9)).cast("long")
     tiles = classes.select(F.explode("keys").alias("tile"), band.alias("band"), "id")
     groups = linked_groups(tiles, lambda pairs: exact_links(pairs, members, documents, words, share))

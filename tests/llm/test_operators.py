@@ -357,8 +357,8 @@ def test_bit_bound_is_never_too_low():
     rng = np.random.default_rng(1)
     for _ in range(200):
         a, b = (np.unique(rng.integers(0, 400, rng.integers(1, 300)).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) for _ in range(2))
-        bits = [np.frombuffer(jaccard.bitmap(s), np.uint64).reshape(1, -1) for s in (a, b)]
-        assert jaccard.overlap_bound(*bits, np.array([len(a)]), np.array([len(b)]))[0] >= len(np.intersect1d(a, b))
+        for wide in (False, True):
+            assert jaccard.overlap_bound(jaccard.bitmap(a, wide), jaccard.bitmap(b, wide), len(a), len(b)) >= len(np.intersect1d(a, b))
 
 
 def distance(a, b):
