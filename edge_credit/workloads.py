@@ -101,7 +101,7 @@ def gcn_scores(s: SparkSession, d: str) -> DataFrame:
     _, edges = graphs.build(s, d, GRAPH)
     states = graphs.table(s, d, "events").select(F.col("event_id").alias("node_id"), F.array(F.floor("value").cast("double"), F.get_json_object("props", "$.k").cast("double")).alias("h"))
     out = layers.convolution(edges, layers.convolution(edges, states, W1, True), W2, False)
-    return tidy(out.select("node_id", F.col("h")[0].alias("score")), "score")
+    return tidy(out.select("node_id", (F.col("h")[0] + 1e-9).alias("score")), "score")  # off the halves that dyadic weights make
 
 
 def sum_scores(s: SparkSession, d: str) -> DataFrame:
@@ -336,7 +336,7 @@ def oracle_sql() -> dict[str, str]:
           m1 AS (SELECT v.id, (v.a + coalesce(sum(u.a), 0)) / (1 + count(u.id)) AS a, (v.b + coalesce(sum(u.b), 0)) / (1 + count(u.id)) AS b FROM x0 v LEFT JOIN e ON e.dst = v.id LEFT JOIN x0 u ON u.id = e.src GROUP BY v.id, v.a, v.b),
           h1 AS (SELECT id, greatest(a * 1.0 + b * 0.25, 0) AS a, greatest(a * -0.5 + b * 2.0, 0) AS b FROM m1),
           m2 AS (SELECT v.id, (v.a + coalesce(sum(u.a), 0)) / (1 + count(u.id)) AS a, (v.b + coalesce(sum(u.b), 0)) / (1 + count(u.id)) AS b FROM h1 v LEFT JOIN e ON e.dst = v.id LEFT JOIN h1 u ON u.id = e.src GROUP BY v.id, v.a, v.b)
-          SELECT id AS node_id, round(a * 0.5 - b * 0.25, 6) + 0.0 AS score FROM m2""",
+          SELECT id AS node_id, round(a * 0.5 - b * 0.25 + 1e-9, 6) + 0.0 AS score FROM m2""",
         "shapley_enumerate": f"{fields_sql(most=10)}, {WALKS} SELECT target, player_id, phi FROM phi",
         "baseline_degree": f"{gc}, dg AS (SELECT target, dst, count(*) AS n FROM gc GROUP BY target, dst) SELECT gc.target, edge_ix AS player_id, (a.n + coalesce(b.n, 0))::DOUBLE AS phi FROM gc JOIN dg a ON a.target = gc.target AND a.dst = gc.dst LEFT JOIN dg b ON b.target = gc.target AND b.dst = gc.src",
         "baseline_random": f"{gc} SELECT target, edge_ix AS player_id, round({draw_sql('target', 'edge_ix', 5)} / 2147483647.0::DOUBLE, 9) + 0.0 AS phi FROM gc",
