@@ -1,8 +1,8 @@
 """Exact Jaccard join of word-shingle sets in size-banded tiles with bitmap signatures.
 
-1. A pass over all texts counts shingles in a table of fixed size; slots that stand out make a global order of
-   shingles, rare ones first, that travels to the workers (1 MB whatever the input). The order decides only how
-   much work there is, never the result.
+1. A pass over all texts counts shingles in a table of fixed size; its counts make a global order of shingles,
+   rare ones first, that travels to the workers (2 MB whatever the input). The order decides only how much work
+   there is, never the result.
 2. Documents with equal sets are one class. A class puts the first ``n - ceil(t n) + 1`` shingles of its set, in
    that order, into tiles; two sets of similarity t share such a shingle. Tiles are split into bands of size
    whose ratio is t, so linked sets lie in the same or in neighbouring bands.
@@ -18,6 +18,7 @@ only if their sets are equal; other columns are not read; an empty table gives n
 from __future__ import annotations
 
 import math
+import zlib
 from collections.abc import Iterator
 from fractions import Fraction
 
@@ -27,10 +28,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edge_credit.llm.support import cut, few, semi_join
+from edge_credit.llm.support import cut, few, semi_join, spread
 from edge_credit.llm.tiles import linked_groups
 
-SLOTS = 1 << 20
+SLOTS = 1 << 21
+PARTS = 128  # of the table, for its sum
+PART = SLOTS // PARTS
 BITS = 512
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 NULL_ID = -(2**63)
@@ -73,7 +76,7 @@ class Shingler:
 
 
 def slots(hashes: np.ndarray) -> np.ndarray:
-    return (hashes >> np.uint64(44)).astype(np.int64)
+    return (hashes >> np.uint64(43)).astype(np.int64)
 
 
 def texts_of(documents: DataFrame) -> DataFrame:
@@ -87,21 +90,40 @@ def pieces(batches: Iterator[pa.RecordBatch], rows_at_once: int = 512) -> Iterat
             yield part.column(0).to_pylist(), part.column(1).to_pylist()
 
 
-def frequent_order(documents: DataFrame, words: int) -> np.ndarray:
-    """A class for each slot of the shingle table: 0 for slots that stand out nowhere, else the size of the count."""
+def shingle_order(documents: DataFrame, words: int) -> np.ndarray:
+    """A class for each slot of the shingle table: four for each doubling of its count over all texts.
+
+    A task sends its whole table, in parts and compressed, whatever it read; the parts are added up one by one. A
+    shingle that m texts share stands out where m passes the spread of the counts, which is the root of their
+    mean: what escapes has pairs, m * m, in proportion to the input.
+    """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, counts = Shingler(words), np.zeros(SLOTS, np.int64)
+        own, counts, waiting, held = Shingler(words), np.zeros(SLOTS, np.int64), [], 0
         for _, texts in pieces(batches):
-            np.add.at(counts, slots(np.concatenate([own.set_of(t) for t in texts])), 1)
-        mean = counts.mean()
-        out = np.flatnonzero(counts >= mean + 6 * math.sqrt(mean) + 6)
-        yield pa.RecordBatch.from_arrays([pa.array(out, pa.int64()), pa.array(counts[out], pa.int64())], ["slot", "n"])
+            sets = [own.set_of(t) for t in texts]
+            waiting += sets
+            held += sum(map(len, sets))
+            if held >= SLOTS:
+                counts += np.bincount(slots(np.concatenate(waiting)), minlength=SLOTS)
+                waiting, held = [], 0
+        if waiting:
+            counts += np.bincount(slots(np.concatenate(waiting)), minlength=SLOTS)
+        used = [i for i in range(PARTS) if counts[i * PART : (i + 1) * PART].any()]
+        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([zlib.compress(counts[i * PART : (i + 1) * PART].astype(np.uint32).tobytes(), 1) for i in used], pa.binary())], ["part", "counts"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for part, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                total[part] = total.get(part, np.zeros(PART, np.int64)) + np.frombuffer(zlib.decompress(raw), np.uint32)
+        classes = [np.ceil(4 * np.log2(np.maximum(t, 1))).astype(np.uint8).tobytes() for t in total.values()]
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array(classes, pa.binary())], ["part", "classes"])
 
-    found = texts_of(documents).mapInArrow(count, "slot bigint, n bigint").groupBy("slot").agg(F.sum("n").alias("n"))
+    sent = texts_of(documents).mapInArrow(count, "part int, counts binary")
     table = np.zeros(SLOTS, np.uint8)
-    for row in found.select("slot", F.ceil(F.log2("n") * 2).cast("int").alias("size")).toLocalIterator():  # at most SLOTS rows
-        table[row.slot] = row.size
+    for row in spread(sent, "part").mapInArrow(add, "part int, classes binary").toLocalIterator():  # SLOTS bytes in all
+        table[row.part * PART : (row.part + 1) * PART] = np.frombuffer(row.classes, np.uint8)
     return table
 
 
@@ -142,7 +164,7 @@ def classes_and_tiles(documents: DataFrame, words: int, share: Fraction, order:
             for s in sets:
                 n = len(s)
                 most = n - math.ceil(share * n) + 1 if n else 0
-                keys.append(s[np.lexsort((s, order[slots(s)]))[:most]].view(np.int64) if n else s.view(np.int64))
+                keys.append(s[np.argsort(order[slots(s)], kind="stable")[:most]].view(np.int64) if n else s.view(np.int64))
             flat = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(k) for k in keys])]), pa.int32()), pa.array(np.concatenate(keys) if keys else [], pa.int64()))
             yield pa.RecordBatch.from_arrays(
                 [pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array([bitmap(s) for s in sets], pa.binary()), pa.array([bitmap(s, True) for s in sets], pa.binary()), flat],
@@ -206,7 +228,7 @@ def exact_links(pairs: DataFrame, members: DataFrame, documents: DataFrame, word
 def jaccard_components(documents: DataFrame, words: int = 5, share: Fraction = Fraction(4, 5), salts: int = 16) -> DataFrame:
     """``doc_id, n_shingles, class_id, component_id`` for every row: the size of its set, the least doc_id of an
     equal set, and the least doc_id that links reach. Two sets link at ``share`` of their union."""
-    order = frequent_order(documents, words)
+    order = shingle_order(documents, words)
     made = classes_and_tiles(documents, words, share, order).where("n > 0")
     classes = cut(made.groupBy("digest", "n").agg(F.min("doc_id").alias("id"), F.min("bits").alias("bits"), F.min("wide").alias("wide"), F.any_value("keys").alias("keys")))
     members = classes.select("digest", "id", "n", "bits", "wide")
