@@ -37,7 +37,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    done = linedup.drop_repeated_lines(docs, by_runs=True)
+    done = linedup.drop_repeated_lines(docs, least_words=0, by_runs=True)
     return done.where(F.size(F.col(f"`{done.columns[-1]}`")) == 0).select(*plain(docs.columns)).unionByName(done.where((F.size(F.col(f"`{done.columns[-1]}`")) > 0) & F.col("text").rlike(WORD_CLASS)).select(*plain(docs.columns)))
 
 

@@ -68,7 +68,7 @@ def op8_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One row a document: how many of its lines repeat others, which, and the digest of what stays."""
-    done = linedup.drop_repeated_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), by_runs=True)
+    done = linedup.drop_repeated_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), least_words=0, by_runs=True)
     removed = done.columns[-1]
     return done.select("doc_id", F.size(removed).cast("long").alias("n_removed"), F.array_join(F.transform(removed, lambda x: x.cast("string")), ",").alias("removed_lines"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
 
