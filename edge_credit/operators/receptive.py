@@ -26,6 +26,15 @@ def choose_targets(edges: DataFrame, how_many: int, least: int = 1, most: int |
     return fits.orderBy(portable_draw(F.col("dst")), "dst").limit(how_many).select(F.col("dst").alias("target"))
 
 
+def large_targets(edges: DataFrame, how_many: int, least: int = 1000) -> DataFrame:
+    """``target``: a fixed choice of nodes whose two-hop field has ``least`` edges or more, without a bound from
+    above; where those are too few, the nodes with the largest fields besides."""
+    deg = edges.groupBy("dst").agg(F.count(F.lit(1)).alias("deg"))
+    far = edges.join(deg.select(F.col("dst").alias("src"), F.col("deg").alias("behind")), "src", "left").groupBy("dst").agg((F.count(F.lit(1)) + F.sum(F.coalesce("behind", F.lit(0)))).alias("n"))
+    order = F.when(F.col("n") >= least, portable_draw(F.col("dst"))).otherwise(-F.col("n"))
+    return far.orderBy(F.col("n") < least, order, "dst").limit(how_many).select(F.col("dst").alias("target"))
+
+
 def extract(edges: DataFrame, targets: DataFrame, hops: int = 2, scope: str = "receptive", fanout: list[int] | None = None, seed: int = 0) -> DataFrame:
     """``target, edge_ix, src, dst, layer`` (and etype, ets where the graph has them), edges numbered from 0 by
     (dst, src). ``receptive``: edges whose messages can reach the target in ``hops`` layers; ``induced``: all

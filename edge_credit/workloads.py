@@ -21,6 +21,8 @@ from edge_credit.streaming import edges as streams
 GRAPH = "event_thread_day"
 SUM = models.SumModel()
 TARGETS, LEAST, MOST = 50, 8, 60
+# Samples and hidden width of the runs on large fields, by graph.
+LARGE = {"cosupply_supplier": (60_000, 64), "cobuy_customer_month": (60_000, 64), "doc_shared_line": (60_000, 64), "knn10_embeddings": (600_000, 128), "copurchase_part": (600_000, 128), "events_same_user": (600_000, 128), "event_thread_day": (60_000, 64)}
 W1, W2 = [[1.0, -0.5], [0.25, 2.0]], [[0.5], [-0.25]]  # dyadic weights of the convolution with an oracle
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -87,6 +89,18 @@ def gcn_run(model: Callable[[], object], **kw) -> Query:
     return query
 
 
+def large_run(s: SparkSession, d: str, graph: str, k: int, how_many: int = TARGETS, hidden: int = 64, **kw) -> RunResult:
+    """Targets of 1,000 edges or more where there are any, else the largest fields, and a fixed number of samples."""
+    nodes, edges = graphs.build(s, d, graph)
+    nodes = scaled(nodes) if graph in ("event_thread_day", "events_same_user") else nodes
+    row = nodes.agg(F.max(F.size("x")).alias("features"), F.max("y").alias("y")).first()
+    return explain(edges, nodes, receptive.large_targets(edges, how_many), models.seeded_gcn(row.features, row.y + 1, hidden=hidden), k=k, **kw)
+
+
+def large(graph: str, k: int, hidden: int) -> Query:
+    return lambda s, d: large_run(s, d, graph, k, hidden=hidden).attributions()
+
+
 def baseline(make: Callable[[DataFrame, DataFrame], DataFrame]) -> Query:
     return lambda s, d: make(*small_packed(s, d))
 
@@ -248,7 +262,7 @@ def queries() -> dict[str, Query]:
         "players_by_etype": typed_players,
         "players_by_day": day_players,
     }
-    return out
+    return out | {f"edge_shapley_large_{g}": large(g, k, hidden) for g, (k, hidden) in LARGE.items()}
 
 
 # SQL twins
