@@ -41,14 +41,19 @@ def cobuy_customer_month(spark: SparkSession, d: str) -> DataFrame:
     return sharing(lines.join(orders, "l_orderkey"), ["l_partkey", "month"], "o_custkey")
 
 
-def doc_shared_line(spark: SparkSession, d: str, least_chars: int = 20, most_documents: int = 200) -> DataFrame:
-    """Documents that share a line. Lines of more than ``most_documents`` documents are no evidence of a relation
-    and are left out by the definition of this graph."""
+def doc_shared_line(spark: SparkSession, d: str, least_chars: int = 20, most_documents: int | None = 200) -> DataFrame:
+    """Documents that share a line, without the lines of more than ``most_documents`` documents, if there is such a
+    bound (the SQL twin has it)."""
     lines = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") >= least_chars).distinct()
-    rare = lines.groupBy("line").count().where(F.col("count").between(2, most_documents)).select("line")
+    rare = lines.groupBy("line").count().where((F.col("count") >= 2) & (F.lit(True) if most_documents is None else F.col("count") <= most_documents)).select("line")
     return sharing(lines.join(rare, "line"), "line", "doc_id")
 
 
+def doc_every_shared_line(spark: SparkSession, d: str) -> DataFrame:
+    """Documents that share a line, however many share it."""
+    return doc_shared_line(spark, d, most_documents=None)
+
+
 def page_shared_path(spark: SparkSession, d: str) -> DataFrame:
     links = table(spark, d, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href")).where("href <> ''")
     return sharing(links, "href", "page_id")
@@ -92,7 +97,7 @@ def typed_trade(spark: SparkSession, d: str) -> DataFrame:
 
 
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    "cosupply_supplier": cosupply_supplier, "cobuy_customer_month": cobuy_customer_month, "doc_shared_line": doc_shared_line, "knn10_embeddings": knn_embeddings,
+    "cosupply_supplier": cosupply_supplier, "cobuy_customer_month": cobuy_customer_month, "doc_shared_line": doc_shared_line, "doc_every_shared_line": doc_every_shared_line, "knn10_embeddings": knn_embeddings,
     "copurchase_part": copurchase_part, "events_same_user": events_same_user, "event_thread_day": event_thread_day, "page_shared_path": page_shared_path, "typed_trade": typed_trade,
 }
 
@@ -121,7 +126,7 @@ def nodes(spark: SparkSession, d: str, graph_id: str) -> DataFrame:
     if graph_id == "cobuy_customer_month":
         c = table(spark, d, "customer")
         return made(c, "c_custkey", [F.col("c_acctbal") / 1000, *one_hot(F.col("c_nationkey"), list(range(25)))], F.pmod(F.hash("c_mktsegment"), F.lit(5)))
-    if graph_id == "doc_shared_line":
+    if graph_id in ("doc_shared_line", "doc_every_shared_line"):
         t = table(spark, d, "documents")
         bags = [F.size(F.filter(F.split("text", " "), lambda w, i=i: F.pmod(F.hash(w), F.lit(16)) == i)) / 50 for i in range(16)]
         return made(t, "doc_id", bags, F.pmod(F.hash("lang"), F.lit(4)))

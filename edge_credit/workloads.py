@@ -22,7 +22,7 @@ GRAPH = "event_thread_day"
 SUM = models.SumModel()
 TARGETS, LEAST, MOST = 50, 8, 60
 # Samples and hidden width of the runs on large fields, by graph.
-LARGE = {"cosupply_supplier": (60_000, 64), "cobuy_customer_month": (60_000, 64), "doc_shared_line": (60_000, 64), "knn10_embeddings": (600_000, 128), "copurchase_part": (600_000, 128), "events_same_user": (600_000, 128), "event_thread_day": (60_000, 64)}
+LARGE = {"cosupply_supplier": (60_000, 64), "cobuy_customer_month": (60_000, 64), "doc_every_shared_line": (60_000, 64), "knn10_embeddings": (600_000, 128), "copurchase_part": (600_000, 128), "events_same_user": (600_000, 128), "event_thread_day": (60_000, 64)}
 W1, W2 = [[1.0, -0.5], [0.25, 2.0]], [[0.5], [-0.25]]  # dyadic weights of the convolution with an oracle
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -190,7 +190,7 @@ def day_players(s: SparkSession, d: str) -> DataFrame:
 
 def trained(s: SparkSession, d: str) -> DataFrame:
     """A classifier trained on the shared-line graph of documents, explained on its smaller fields."""
-    nodes, edges, targets = field(s, d, "doc_shared_line", how_many=8, least=8, most=80)
+    nodes, edges, targets = field(s, d, "doc_every_shared_line", how_many=8, least=8, most=80)
     model = baselines.trained_gcn_of(nodes, edges)
     return explain(edges, nodes, targets, model, k=200).attributions()
 
