@@ -1,4 +1,5 @@
-"""Queries for every method, variant, baseline, measure and workload on the given tables, and SQL twins.
+"""Queries of the methods, variants, baselines and measures on the given tables, and SQL twins. The workloads are
+smaller than those of the survey; the README lists by how much.
 
 Sampled runs on the sum model are checked against the closed walk form: complementary pairs and the efficiency
 constraint make them exact for that model. Runs of trained models have no SQL twin.
@@ -128,7 +129,12 @@ def method_table(s: SparkSession, d: str) -> DataFrame:
     nodes, edges, targets = field(s, d, how_many=10)
     model = classifier()
     run = explain(edges, scaled(nodes), targets, model)
-    scores = {"shapley": run.phi, "saliency": baselines.saliency(run.packed, model), "random": baselines.random_rank(run.gc), "degree": baselines.degree_rank(run.gc), "surrogate": baselines.linear_surrogate(run.packed, model), "node_shapley": baselines.node_shapley(run.packed, model)}
+    network = baselines.mask_network_fit(run.packed, model)
+    scores = {
+        "shapley": run.phi, "saliency": baselines.saliency(run.packed, model), "random": baselines.random_rank(run.gc), "degree": baselines.degree_rank(run.gc), "surrogate": baselines.linear_surrogate(run.packed, model),
+        "node_shapley": baselines.node_shapley(run.packed, model), "mask_optimiser": baselines.mask_optimise(run.packed, model), "mask_network": baselines.mask_network_apply(run.packed, network),
+        "perturbation": baselines.perturb_dependence(run.packed, model), "causal_surrogate": baselines.causal_surrogate(run.packed, model), "single_task": baselines.single_task_shapley(run.packed, model).select("target", "player_id", "phi"),
+    }
     rows = None
     for name, phi in scores.items():
         one = rank.fidelity(run.packed, rank.ranked(phi), run.anchors, model, [1, 3, 10]).withColumn("method", F.lit(name))
