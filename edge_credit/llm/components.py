@@ -2,6 +2,9 @@
 
 Each step hangs nodes on the least neighbour they have; the number of rounds grows with the logarithm of the
 number of nodes, and each round is written to the shared folder. Nothing but two numbers reaches the driver.
+
+Edge cases: links of a node with itself and repeated links count for nothing, so a node that has no other link is
+not named; null ends must not come in; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,6 +31,8 @@ def star_step(links: DataFrame, large: bool) -> DataFrame:
 def components(links: DataFrame, left: str = "a", right: str = "b", most: int = 60) -> DataFrame:
     """``node, root``: for every node of a link, the least node that links reach. Nodes are of any ordered type."""
     now = cut(links.select(F.greatest(left, right).alias("hi"), F.least(left, right).alias("lo")).where("hi > lo").distinct())
+    if now.isEmpty():
+        return now.selectExpr("hi as node", "lo as root")
     state = None
     for _ in range(most):
         now = cut(star_step(star_step(now, True), False))

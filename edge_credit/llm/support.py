@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import gc
+import re
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -20,12 +23,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
+    """The folder that driver and executors share. Only a local master, whose executors are the driver, gets a
+    temporary one where the session names none."""
     set_dir = spark.conf.get("spark.checkpoint.dir", None)
     if set_dir:
         return set_dir
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", context.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="edge_credit_checkpoint_"))
     return context.getCheckpointDir()
 
@@ -39,6 +45,30 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     return df.checkpoint(eager)
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder, read back: what ``cut`` does, but a tenth of the size for many
+    narrow rows. The table is deleted when the driver ends."""
+    spark = df.sparkSession
+    where = f"{shared_dir(spark)}/edge_credit_{uuid.uuid4().hex}"
+    df.write.parquet(where)
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(where)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
+    return spark.read.schema(df.schema).parquet(where)
+
+
+def release(df: DataFrame) -> None:
+    """Let go of the shuffle files behind what was cut off: Spark drops them when the driver's heap is collected,
+    which a driver with little to do may put off until the disks are full. The first round finds the plans that
+    Python has let go of, the second what only they held. A local master's one heap is collected often enough."""
+    if df.sparkSession.sparkContext.master.startswith("local["):
+        return
+    for _ in range(2):
+        gc.collect()
+        df.sparkSession.sparkContext._jvm.System.gc()
+        time.sleep(0.4)
+
+
 def fresh_name(df: DataFrame, stem: str) -> str:
     """A column name that ``df`` doesn't have yet (names are compared without case, as Spark does)."""
     taken = {c.lower() for c in df.columns}
@@ -52,6 +82,12 @@ def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 
 
+def row_hash(name: str = "text") -> Column:
+    """A 64-bit hash of a text, never null; a null text has one of its own."""
+    text = F.col(name).cast("string")
+    return F.when(text.isNull(), F.lit(0).cast("long")).otherwise(F.xxhash64(text))
+
+
 def held_out() -> Column:
     """True for the fifth of the documents whose labels no model may see."""
     return F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 5 == 0, F.lit(True))

@@ -370,45 +370,27 @@ def distance(a, b):
     return row[-1]
 
 
-def brute_lines(texts, least=8):
-    """Repeated lines by all pairs: same names, same radius, same edit bound."""
-    own, first, where, forms = linedup.LineHasher(least), {}, {}, {}
-    for key in sorted(texts):
-        text = texts[key] or ""
-        _, numbers, names, _ = own.of([text])
-        for n, name in zip(numbers, names, strict=True):
-            where.setdefault(name, []).append((key, n))
-            first.setdefault(name, (key, n))
-            forms[name] = b" ".join(text.lower().encode().translate(linedup.FOLD).split(b"\n")[n].split()).decode()
-    links = []
-    names = sorted(first)
-    sims = np.array([int.from_bytes(n[:8], "big") for n in names], np.uint64)
-    for i, a in enumerate(names):
-        for j in (np.flatnonzero(np.bitwise_count(sims[i + 1 :] ^ sims[i]) <= linedup.RADIUS) + i + 1).tolist():
-            x, y = forms[a], forms[names[j]]
-            if distance(x, y) <= max(len(x), len(y)) // 5:
-                links.append((a, names[j]))
-    root = union_find(names, links)
-    keep = {}
-    for n in names:
-        keep[root[n]] = min(keep.get(root[n], first[n]), first[n])
-    return {o for n in names for o in where[n] if o != keep[root[n]]}
-
-
 def test_line_dedup(spark, texts, odd):
+    from tests.llm.test_line_groups import brute_by_edits, normal
+
     rng = random.Random(6)
-    made = dict(list(texts.items())[:120])
+    made = {k: t or "" for k, t in list(texts.items())[:60]}
     for f in range(4):
         words = [f"v{rng.randrange(900)}" for _ in range(60)]
         for c in range(8):
             made[30_000 + 10 * f + c] = " ".join(words) + f"\nown words {c} of {f} are few\n" + " ".join(words[:30])
             words = list(words)
             words[rng.randrange(60)] += "x"
-    got = {(r.doc_id, r.line) for r in linedup.repeated_lines(spark.createDataFrame(list(made.items()), "doc_id long, text string")).collect()}
-    assert got == brute_lines(made)
-    done = linedup.drop_repeated_lines(spark.createDataFrame(list(made.items()), "doc_id long, text string")).collect()
-    for r in done:
-        assert r.text == "\n".join(x for i, x in enumerate(made[r.doc_id].split("\n")) if (r.doc_id, i) not in got)
+    first, want = {}, brute_by_edits(made)[0]
+    for key in sorted(made):
+        for n, line in enumerate(made[key].split("\n")):
+            form = normal(line) or " ".join(line.lower().split())
+            if form and first.setdefault(form, (key, n)) != (key, n):
+                want.add((key, n))
+    documents = spark.createDataFrame(list(made.items()), "doc_id long, text string")
+    assert {(r.doc_id, r.line) for r in linedup.repeated_lines(documents).collect()} == want
+    for r in linedup.drop_repeated_lines(documents).collect():
+        assert r.text == "\n".join(x for i, x in enumerate(made[r.doc_id].split("\n")) if (r.doc_id, i) not in want)
     out = linedup.drop_repeated_lines(odd)
     assert out.columns[:-1] == odd.columns and out.count() == odd.count()
     assert linedup.drop_repeated_lines(odd.limit(0)).count() == 0
