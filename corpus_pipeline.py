@@ -4,13 +4,14 @@ Each stage takes what the one before kept, read back from Parquet, and its decis
 
 - quality_rules: documents that the base rule or an adaptive threshold rejects go.
 - line_dedup: repeated lines go; a document that had text and has no word left goes too.
-- near_duplicates: of each group linked by five-word shingles at Jaccard 0.8 or more, the least doc_id stays.
+- near_duplicates: of each group linked by five-word shingles at Jaccard 0.8 or more, the row of the least doc_id
+  (and, among rows of one id, the least hash of its text) stays.
 - secrets: secret spans are replaced by a mark; every document stays.
 - packing: one row for each piece of a document in a sequence.
 
 All stages but the last return the columns of ``documents``. Null texts fail the base rule; a null doc_id counts
-as the least id and rows of one id stay or go together in the third stage; extra columns pass through; an empty
-table goes through all stages.
+as the least id; rows are told apart by doc_id and text, so rows that share an id only are judged one by one; extra
+columns pass through; an empty table goes through all stages.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 
 from edge_credit.llm import jaccard, linedup, packing, quality_rules, secrets
 from edge_credit.llm.entry import vocabulary
-from edge_credit.llm.support import WORD_CLASS, cut, fresh_name
+from edge_credit.llm.support import WORD_CLASS, cut, release
 
 #: Packing needs a tokenizer, which SQL does not have; the stages are tested against brute force instead.
 ORACLE_SQL = None
@@ -37,15 +38,13 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    done = linedup.drop_repeated_lines(docs, least_words=0, by_runs=True)
-    return done.where(F.size(F.col(f"`{done.columns[-1]}`")) == 0).select(*plain(docs.columns)).unionByName(done.where((F.size(F.col(f"`{done.columns[-1]}`")) > 0) & F.col("text").rlike(WORD_CLASS)).select(*plain(docs.columns)))
+    done = linedup.drop_repeated_lines(docs)
+    whole = F.size(F.col(f"`{done.columns[-1]}`")) == 0
+    return done.where(whole | F.col("text").rlike(WORD_CLASS)).select(*plain(docs.columns))
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    key, keeper = fresh_name(docs, "near_key"), fresh_name(docs, "near_keeper")
-    groups = jaccard.jaccard_components(docs, words=5, share=Fraction(4, 5))
-    gone = groups.groupBy(F.col("doc_id").alias(key)).agg(F.min("component_id").alias(keeper)).where(F.col(key) != F.col(keeper)).select(key)
-    return docs.withColumn(key, F.coalesce(F.col("doc_id").cast("long"), F.lit(jaccard.NULL_ID))).join(gone, key, "left_anti").select(*plain(docs.columns))
+    return jaccard.keep_one(docs, words=5, share=Fraction(4, 5))
 
 
 def secret_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -64,4 +63,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in STAGES[:-1]:
         docs = cut(stage(spark, docs, sf_dir))
+        release(docs)
     return STAGES[-1][1](spark, docs, sf_dir)
