@@ -12,7 +12,7 @@ import numpy as np
 import pyspark.sql.functions as F
 import pytest
 
-from edge_credit.llm import codec, components, entry, forest, jaccard, linedup, packing, quality_rules, secrets, toxicity, urlfilter
+from edge_credit.llm import codec, components, entry, forest, jaccard, linedup, packing, quality_rules, secrets, support, toxicity, urlfilter
 
 WORD = "[^\x20\x09-\x0d]+"
 ODD_TEXTS = [None, "", " ", "\n\n", "one", "a b c", "x " * 3000, "é" * 500, "password = hunter22\npassword = hunter22", "AKIA" + "A" * 30, "a\x00b   c", "日本語 テスト。" * 40]
@@ -308,7 +308,9 @@ def union_find(nodes, links):
     return {n: top(n) for n in nodes}
 
 
-def test_components(spark):
+@pytest.mark.parametrize("most", [200_000, 10])
+def test_components(spark, monkeypatch, most):
+    monkeypatch.setattr(support, "SMALL_KEYS", most)
     rng = random.Random(4)
     links = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(i, i + 1) for i in range(400, 470)]
     got = {r.node: r.root for r in components.components(spark.createDataFrame(links, "a long, b long")).collect()}
@@ -374,7 +376,7 @@ def test_line_dedup(spark, texts, odd):
     from tests.llm.test_line_groups import brute_by_edits, normal
 
     rng = random.Random(6)
-    made = {k: t or "" for k, t in list(texts.items())[:60]}
+    made = {k: t for k, t in sorted(texts.items()) if t and len(t) < 300}
     for f in range(4):
         words = [f"v{rng.randrange(900)}" for _ in range(60)]
         for c in range(8):
