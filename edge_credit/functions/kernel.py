@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 from fractions import Fraction
-from math import comb
+from functools import lru_cache
+from math import comb, exp, lgamma, log
 
 import numpy as np
 
@@ -16,25 +17,27 @@ def size_mass(n: int) -> np.ndarray:
 
 
 def kernel_weight(n: int, s: int) -> float:
-    """Kernel weight of one coalition of size s."""
+    """Kernel weight of one coalition of size s; by logarithms where binomials get long."""
+    if n > 1000:
+        return exp(log(n - 1) - log(s) - log(n - s) - lgamma(n + 1) + lgamma(s + 1) + lgamma(n - s + 1))
     return float(Fraction(n - 1, comb(n, s) * s * (n - s)))
 
 
+@lru_cache(maxsize=64)
 def pair_quota(n: int, k: int) -> np.ndarray:
     """Complementary pairs for each size class s = 1..floor(n/2), (k + 1) // 2 in all, by largest remainder;
-    equal remainders go to the smaller size."""
+    remainders equal to nine digits go to the smaller size."""
     pairs, half = (k + 1) // 2, n // 2
-    s = np.arange(1, half + 1)
-    weight = [Fraction(1 if 2 * i == n else 2, i * (n - i)) for i in s.tolist()]
-    total = sum(weight)
-    exact = [w / total * pairs for w in weight]
-    quota = np.array([int(x) for x in exact], np.int64)
+    s = np.arange(1, half + 1, dtype=float)
+    weight = np.where(2 * s == n, 1.0, 2.0) / (s * (n - s))
+    exact = weight / weight.sum() * pairs
+    quota = np.floor(exact + 1e-9).astype(np.int64)
     short = pairs - int(quota.sum())
-    for i in sorted(range(half), key=lambda i: (-(exact[i] - quota[i]), i))[:short]:
-        quota[i] += 1
+    quota[np.lexsort((s, -np.round(exact - quota, 9)))[: max(short, 0)]] += 1
     return quota
 
 
+@lru_cache(maxsize=8)
 def pair_sizes(n: int, k: int, policy: str, seed: int, target: int) -> np.ndarray:
     """Size of the drawn member of every pair. ``proportional``: by quota; ``random``: from the kernel's mass;
     ``uniform``: sizes of subsets drawn with a fair coin for each player."""
@@ -79,8 +82,10 @@ def mask_block(n: int, k: int, seed: int, target: int, first: int, last: int, po
     bits = np.stack([drawn, ~drawn], 1).reshape(-1, n) if paired else drawn
     if policy == "uniform" or members != "exact_size":
         counts = bits.sum(1)
-        weight = np.ones(len(bits)) if policy != "uniform" else np.array([kernel_weight(n, int(c)) for c in counts])
-        return bits, weight
+        if policy != "uniform":
+            return bits, np.ones(len(bits))
+        found, at = np.unique(counts, return_inverse=True)
+        return bits, np.array([kernel_weight(n, int(c)) for c in found])[at]
     mass, rows_of = size_mass(n), np.bincount(np.concatenate([sizes, n - sizes]) if paired else sizes, minlength=n + 1)
     counts = bits.sum(1)
     return bits, mass[counts - 1] / np.maximum(1, rows_of[counts])

@@ -10,6 +10,9 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
+#: Bytes of messages or states that a scorer holds at once.
+HELD = 64 << 20
+
 
 @dataclass
 class LocalGraph:
@@ -43,6 +46,15 @@ class LocalGraph:
             out[:, self.heads] = np.add.reduceat(messages[:, self.order], self.starts, axis=1)
         return out
 
+    def pool(self, coef: np.ndarray, states: np.ndarray, nodes: np.ndarray) -> np.ndarray:
+        """Senders' states (nodes, d), times (b, edges) coefficients, summed by destination: (b, ``nodes``, d). The
+        messages exist for a few columns of the states at a time, within ``HELD`` bytes or one column."""
+        out = np.empty((len(coef), len(nodes), states.shape[1]))
+        step = max(1, HELD // max(1, 8 * coef.size))
+        for c in range(0, states.shape[1], step):
+            out[:, :, c : c + step] = self.gather(coef[:, :, None] * states[self.src, c : c + step])[:, nodes]
+        return out
+
     def only(self, keep: np.ndarray) -> LocalGraph:
         """The same nodes with some of the edges."""
         return LocalGraph(self.v, self.src[keep], self.dst[keep], self.x, self.player[keep])
@@ -66,6 +78,9 @@ class SumModel:
     layers: int = 2
     name: str = "sum"
 
+    def row_bytes(self, g: LocalGraph) -> int:
+        return 8 * (3 * len(g.src) + 2 * len(g.x))
+
     def classes(self, g: LocalGraph, masks: np.ndarray) -> np.ndarray:
         m = g.edge_masks(masks).astype(float)
         h = np.repeat(g.x[None, :, 0], len(masks), 0)
@@ -88,6 +103,9 @@ class Gcn:
     target_rows: bool = True
     name: str = "gcn"
 
+    def row_bytes(self, g: LocalGraph) -> int:
+        return 8 * (4 * len(g.src) + 2 * len(g.x) * self.w1.shape[1])
+
     def classes(self, g: LocalGraph, masks: np.ndarray) -> np.ndarray:
         m = g.edge_masks(masks).astype(float)
         nodes = len(g.x)
@@ -105,14 +123,14 @@ class Gcn:
             near = np.unique(np.append(g.src[g.dst == g.v], g.v))
             keep = np.flatnonzero(np.isin(g.dst, near))
             inner = g.only(keep)
-            h = inner.gather(coef[:, keep, None] * z[g.src[keep]])[:, near]
+            h = inner.pool(coef[:, keep], z, near)
             h = h + own[:, near, None] * z[near] + self.b1
             h = np.maximum(h, 0) if self.relu else h
             last = np.flatnonzero(g.dst == g.v)
             place = np.searchsorted(near, g.src[last])
             pooled = np.einsum("be,bed->bd", coef[:, last], h[:, place]) + own[:, g.v, None] * h[:, np.searchsorted(near, g.v)]
             return pooled @ self.w2 + self.b2
-        h = g.gather(coef[:, :, None] * z[g.src]) + own[:, :, None] * z + self.b1
+        h = g.pool(coef, z, np.arange(nodes)) + own[:, :, None] * z + self.b1
         h = np.maximum(h, 0) if self.relu else h
         out = g.gather(coef[:, :, None] * h[:, g.src]) + own[:, :, None] * h
         return out[:, g.v] @ self.w2 + self.b2
@@ -129,6 +147,10 @@ class Gat:
     slope: float = 0.2
     name: str = "gat"
 
+    def row_bytes(self, g: LocalGraph) -> int:
+        heads, _, width = self.w1.shape
+        return 8 * heads * max(width, self.w2.shape[2]) * (2 * len(g.src) + 3 * len(g.x))
+
     def layer(self, g: LocalGraph, m: np.ndarray, h: np.ndarray, w: np.ndarray, a: np.ndarray) -> np.ndarray:
         """(b, nodes, heads, width) of states (b, nodes, features): softmax over surviving senders and self."""
         z = np.einsum("bnf,hfd->bnhd", h, w)
@@ -158,8 +180,14 @@ def softmax(z: np.ndarray) -> np.ndarray:
 
 
 def value(model, g: LocalGraph, masks: np.ndarray, cls: int, score: str = "prob", batch: int = 50) -> np.ndarray:
-    """Score of one class for every mask, a batch at a time; a model of one output is taken as it is."""
+    """Score of one class for every mask, a batch at a time; a model of one output is taken as it is.
+
+    ``model`` is any object with ``classes(graph, masks)``: logits (masks, classes) of ``graph.v`` when row i keeps
+    the edges that ``graph.edge_masks(masks)[i]`` marks. Where it has ``row_bytes(graph)``, the memory of one mask,
+    a batch is cut down to ``HELD`` bytes, or one mask."""
     out = []
+    if hasattr(model, "row_bytes"):
+        batch = max(1, min(batch, HELD // max(1, model.row_bytes(g))))
     for i in range(0, len(masks), batch):
         z = model.classes(g, masks[i : i + batch])
         if z.shape[1] == 1 or score == "logit":

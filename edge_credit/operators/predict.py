@@ -12,6 +12,8 @@ from edge_credit.functions.kernel import mask_block
 from edge_credit.functions.models import LocalGraph, anchors, local_graph, value
 
 BLOCK = 4096
+#: Bytes of masks that a task holds at once; larger fields take fewer pairs a block.
+MASK_BYTES = 64 << 20
 
 
 def graph_of(row) -> LocalGraph:
@@ -19,12 +21,13 @@ def graph_of(row) -> LocalGraph:
 
 
 def blocks(row, seed: int, policy: str, members: str, paired: bool) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """Masks and weights of a plan row, at most ``BLOCK`` pairs at a time."""
+    """Masks and weights of a plan row, at most ``BLOCK`` pairs and some ``MASK_BYTES`` at a time (one pair at least)."""
     n = int(row.n)
     if n < 2:
         return
-    for first in range(int(row["first"]), int(row["last"]), BLOCK):
-        last = min(first + BLOCK, int(row["last"]))
+    step = max(1, min(BLOCK, MASK_BYTES // (2 * n)))
+    for first in range(int(row["first"]), int(row["last"]), step):
+        last = min(first + step, int(row["last"]))
         bits, weight = mask_block(n, int(row.k), seed, int(row.target), first, last, policy, members, paired)
         if len(bits):
             yield first, bits, weight
