@@ -98,20 +98,22 @@ def sound(vectors: DataFrame, vec_id: str, embedding: str, width: int) -> DataFr
 
 def nearest(vectors: DataFrame, queries: F.Column, k: int = 20, vec_id: str = "vec_id", embedding: str = "embedding", trees: int = 48, share: float = 0.45, least_rows: int = 512, block_rows: int = 8192, query_rows: int = 8192, seed: int = 11) -> DataFrame:
     """``query_id, rank, vec_id, score``. ``queries``: which rows ask. ``share``: of a block's rows, how many
-    candidates the trees gather at least, and never fewer than ``least_rows``; the measured recall is in the README."""
+    candidates the trees gather at least, and never fewer than ``least_rows``; the measured recall is in the README.
+    Every row that asks gets its own answer: rows of one id and vector are searched once and answered each."""
     head = vectors.where(F.size(embedding) > 0).select(F.size(embedding).alias("w")).groupBy("w").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "w").first()
     width = head.w if head else 0
     rows = sound(vectors, vec_id, embedding, width)
-    asked = sound(vectors.where(queries), vec_id, embedding, width)
+    asked = sound(vectors.where(queries), vec_id, embedding, width).groupBy("id", "v").agg(F.count(F.lit(1)).alias("copies")).withColumn("asker", F.xxhash64("v"))
     n, m = rows.count(), asked.count()
     blocks, groups = max(1, -(-n // block_rows)), max(1, -(-m // query_rows))
     index = rows.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")).withColumn("grp", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
     query = asked.withColumn("grp", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(groups)).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
 
     def answer(left: pa.Table, right: pa.Table) -> pa.Table:
-        out: list[list] = [[], [], []]
+        out: list[list] = [[], [], [], [], []]
         if left.num_rows and right.num_rows:
             ids, own = left.column("id").to_numpy(), right.column("id").to_numpy()
+            asker, copies = (right.column(c).to_numpy() for c in ("asker", "copies"))
             x, q = (t.column("v").combine_chunks().flatten().to_numpy().reshape(-1, width) for t in (left, right))
             least = max(4 * k, least_rows, int(share * len(x)))
             for i, got in enumerate(Forest(x, trees, seed).candidates(q, least)):
@@ -119,8 +121,11 @@ def nearest(vectors: DataFrame, queries: F.Column, k: int = 20, vec_id: str = "v
                 out[0] += [own[i]] * len(near)
                 out[1] += near.tolist()
                 out[2] += score.tolist()
-        return pa.table({"query_id": pa.array(out[0], pa.int64()), "vec_id": pa.array(out[1], pa.int64()), "score": pa.array(out[2], pa.float64())})
-
-    found = index.groupBy("block", "grp").cogroup(query.groupBy("block", "grp")).applyInArrow(answer, "query_id bigint, vec_id bigint, score double")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+                out[3] += [asker[i]] * len(near)
+                out[4] += [copies[i]] * len(near)
+        return pa.table(dict(zip(("query_id", "vec_id", "score", "asker", "copies"), (pa.array(c, pa.float64() if i == 2 else pa.int64()) for i, c in enumerate(out)), strict=True)))
+
+    found = index.groupBy("block", "grp").cogroup(query.groupBy("block", "grp")).applyInArrow(answer, "query_id bigint, vec_id bigint, score double, asker bigint, copies bigint")
+    rank = F.row_number().over(Window.partitionBy("query_id", "asker").orderBy(F.desc("score"), "vec_id"))
+    best = found.withColumn("rank", rank).where(F.col("rank") <= k)
+    return best.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select("query_id", "rank", "vec_id", "score")
