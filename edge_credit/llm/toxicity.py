@@ -43,11 +43,11 @@ def features(word: str) -> list[str]:
 
 def bounded_sample(documents: DataFrame, labels: DataFrame, label: str, per_class: int, zeros: int | None = None) -> list[tuple[str, int]]:
     """Whole texts and labels of at most ``per_class`` training documents of each label (``zeros`` of label 0), chosen by a hash of
-    their id; never more than that reaches the driver."""
+    their id; never more than that reaches the driver: of rows that share an id, the text that sorts first."""
     train = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1)).select("doc_id", F.col(label).cast("int").alias("y")).where(~held_out()).groupBy("doc_id").agg(F.max("y").alias("y"))
     picked = [train.where(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for y, n in ((0, zeros or per_class), (1, per_class))]
     chosen = F.broadcast(picked[0].unionByName(picked[1]))
-    rows = documents.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(chosen, "doc_id").select("doc_id", "text", "y").collect()
+    rows = documents.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(chosen, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y")).collect()
     return sorted({(r.text, r.y) for r in rows})
 
 
@@ -71,9 +71,10 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, steps: int =
     return w
 
 
-def marginals(emission: np.ndarray, lengths: np.ndarray, moves: np.ndarray, start: float) -> np.ndarray:
-    """Each token's probability of the toxic state. ``emission``: log ratio of the states by token, sentences one
-    after the other; ``moves[i, j]``: score of going from state i to j; ``start``: log ratio at a sentence's head."""
+def messages(emission: np.ndarray, lengths: np.ndarray, moves: np.ndarray, start: float) -> tuple[np.ndarray, np.ndarray]:
+    """Forward and backward log ratios of the toxic state by token; the forward one holds the token's own emission.
+    ``emission``: log ratio of the states by token, sentences one after the other; ``moves[i, j]``: score of going
+    from state i to j; ``start``: log ratio at a sentence's head."""
     order = np.argsort(-lengths, kind="stable")
     sizes = lengths[order]
     heads = (np.cumsum(lengths) - lengths)[order]
@@ -93,7 +94,21 @@ def marginals(emission: np.ndarray, lengths: np.ndarray, moves: np.ndarray, star
         at = heads[: alive[t + 1]] + t
         m = back[at + 1] + emission[at + 1]
         back[at] = np.logaddexp(moves[1, 0], m + moves[1, 1]) - np.logaddexp(moves[0, 0], m + moves[0, 1])
-    return sigmoid(ahead + back)
+    return ahead, back
+
+
+def marginals(emission: np.ndarray, lengths: np.ndarray, moves: np.ndarray, start: float) -> np.ndarray:
+    """Each token's probability of the toxic state; arguments as for ``messages``."""
+    return sigmoid(np.add(*messages(emission, lengths, moves, start)))
+
+
+def expected_moves(emission: np.ndarray, ahead: np.ndarray, back: np.ndarray, moves: np.ndarray, later: np.ndarray) -> np.ndarray:
+    """Expected number of moves from state i to j, (2, 2), summed over the tokens ``later`` that follow another one
+    of their sentence: each one's pairwise marginals come from the forward ratio before it and the backward one after."""
+    came, goes = ahead[later - 1], emission[later] + back[later]
+    score = np.stack([np.full(len(later), moves[0, 0]), moves[0, 1] + goes, moves[1, 0] + came, moves[1, 1] + came + goes])
+    share = np.exp(score - score.max(0, initial=-np.inf))
+    return (share / share.sum(0)).sum(1).reshape(2, 2)
 
 
 @dataclass
@@ -156,22 +171,20 @@ class ToxicField:
         inner = np.ones(len(gold), bool)
         inner[heads] = False
         later = np.flatnonzero(inner)
+        taken = np.bincount((2 * gold[later - 1] + gold[later]).astype(np.int64), minlength=4).reshape(2, 2)
         speed = np.zeros(len(names))
         weight = np.where(gold == 1, max(1.0, min(50.0, (gold == 0).sum() / max(1.0, gold.sum()) / 50)), 1.0)
         for _ in range(rounds):
             emission = bias + np.bincount(rows, w[columns], len(gold))
-            p = marginals(emission, lengths, moves, start)
-            gap = weight * (gold - p)
+            ahead, back = messages(emission, lengths, moves, start)
+            hoped = expected_moves(emission, ahead, back, moves, later)
+            gap = weight * (gold - sigmoid(ahead + back))
             gradient = np.bincount(columns, gap[rows], len(w)) - ridge * len(gold) * w * 0.01
             speed += gradient**2
             w += rate * gradient / np.sqrt(speed + 1e-6)
             bias = max(-8.0, bias + rate * gap.sum() / (np.abs(gap).sum() + 1e-6) * 0.3)
             start += 0.1 * gap[heads].sum() / (np.abs(gap[heads]).sum() + 1e-6)
-            for i in (0, 1):  # expected moves from the marginals of neighbours, a mean-field step
-                for j in (0, 1):
-                    seen_ij = ((gold[later - 1] == i) & (gold[later] == j)).sum()
-                    hoped = (np.where(i, p[later - 1], 1 - p[later - 1]) * np.where(j, p[later], 1 - p[later])).sum()
-                    moves[i, j] = np.clip(moves[i, j] + 0.05 * (seen_ij - hoped) / (seen_ij + hoped + 1), -4, 4)
+            moves = np.clip(moves + 0.05 * (taken - hoped) / (taken + hoped + 1), -4, 4)
         self.weights = {f: float(w[i]) for f, i in names.items() if abs(w[i]) > 1e-4}
         self.bias, self.start, self.moves = float(bias), float(start), moves
         scorer = FieldScorer(self)
