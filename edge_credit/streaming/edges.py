@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -9,6 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.types import LongType, StructField, StructType
 
 
 def event_stream(spark: SparkSession, path: str, late: str = "1 hour", files_at_once: int = 1) -> DataFrame:
@@ -50,7 +53,7 @@ def threads(events: DataFrame) -> DataFrame:
 
 
 def collect_stream(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run a stream over what is there now, into a memory table."""
+    """Run a stream over what is there now, into a memory table on the driver: for small results and tests."""
     writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
     shared = stream.sparkSession.conf.get("spark.checkpoint.dir", None)
     checkpoint = checkpoint or (f"{shared}/{name}_{uuid.uuid4().hex}" if shared else None)
@@ -61,6 +64,30 @@ def collect_stream(stream: DataFrame, name: str, mode: str = "append", checkpoin
     return stream.sparkSession.table(name)
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The session's shared folder; a local master may do with a temporary one."""
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    if not shared and not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return shared or tempfile.mkdtemp(prefix="edge_credit_stream_")
+
+
+def latest(stream: DataFrame, keys: list[str], name: str) -> DataFrame:
+    """Run an aggregating stream over what is there now: each batch writes the rows it changed to a Parquet folder of
+    its own (a replayed batch overwrites its folder), and each key's row of the latest batch is returned."""
+    spark, run = stream.sparkSession, uuid.uuid4().hex
+    where, mark = f"{shared_dir(spark)}/{name}_{run}", "__batch"
+    shape, rest = stream.schema, [c for c in stream.columns if c not in keys]
+
+    def sink(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/rows/{mark}={number}")
+
+    sink(spark.createDataFrame([], shape), -1)  # a folder to read where no batch ran
+    stream.writeStream.outputMode("update").foreachBatch(sink).option("checkpointLocation", f"{where}/state").trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.schema(StructType([*shape, StructField(mark, LongType())])).parquet(f"{where}/rows")
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), mark).alias("last")).select(*keys, "last.*")
+
+
 def refresh_targets(edges: DataFrame, explain: Callable[[DataFrame], None], hops: int = 2) -> Callable[[DataFrame, int], None]:
     """A foreachBatch sink: targets within ``hops`` of a batch's new edges (src, dst) go to ``explain``."""
 

@@ -23,6 +23,9 @@ GRAPH = "event_thread_day"
 SUM = models.SumModel()
 TARGETS, LEAST, MOST = 50, 8, 60
 # Samples and hidden width of the runs on large fields, by graph.
+KNN = """WITH u AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings), l AS (SELECT vec_id, v, sqrt(list_dot_product(v, v)) AS len FROM u),
+  p AS (SELECT a.vec_id AS dst, b.vec_id AS src, list_dot_product(a.v, b.v) / a.len / b.len AS sim FROM l a JOIN l b ON a.vec_id <> b.vec_id),
+  nn AS (SELECT src, dst FROM p QUALIFY row_number() OVER (PARTITION BY dst ORDER BY sim DESC, src) <= 10)"""
 LARGE = {"cosupply_supplier": (60_000, 64), "cobuy_customer_month": (60_000, 64), "doc_every_shared_line": (60_000, 64), "knn10_embeddings": (600_000, 128), "copurchase_part": (600_000, 128), "events_same_user": (600_000, 128), "event_thread_day": (60_000, 64)}
 W1, W2 = [[1.0, -0.5], [0.25, 2.0]], [[0.5], [-0.25]]  # dyadic weights of the convolution with an oracle
 
@@ -204,7 +207,7 @@ def trained(s: SparkSession, d: str) -> DataFrame:
 def stream_daily(s: SparkSession, d: str) -> DataFrame:
     """Events per user and day, as a stream over the files that are there; late rows would be dropped."""
     events = streams.event_stream(s, f"{d}/event[s].parquet")
-    return streams.collect_stream(streams.tumbling(events), "stream_daily_counts", "complete").withColumn("at", F.col("at").cast("timestamp_ntz"))
+    return streams.latest(streams.tumbling(events), ["at", "user_id"], "stream_daily").withColumn("at", F.col("at").cast("timestamp_ntz"))
 
 
 def source_rows(s: SparkSession, d: str) -> DataFrame:
@@ -265,6 +268,7 @@ def queries() -> dict[str, Query]:
         "communication": communication,
         "edge_shapley_trained": trained,
         "stream_daily": stream_daily,
+        "graph_knn10_embeddings_edges": graphs.knn_embeddings,
         "players_by_etype": typed_players,
         "players_by_day": day_players,
     }
@@ -339,16 +343,17 @@ def oracle_sql() -> dict[str, str]:
         "graph_event_thread_day_degree": f"WITH {EDGES} SELECT dst AS node_id, count(*) AS in_degree FROM e GROUP BY dst",
         "graph_page_shared_path_degree": sharing_sql("(SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages)", ["href"], "page_id").replace("FROM (SELECT page_id", "FROM (SELECT * FROM (SELECT page_id").replace("AS href FROM pages)", "AS href FROM pages) WHERE href <> '')"),
         "graph_doc_shared_line_degree": degree_sql("l AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20), r AS (SELECT line FROM l GROUP BY line HAVING count(*) BETWEEN 2 AND 200), p AS (SELECT l.* FROM l JOIN r ON l.line = r.line), ed AS (SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM p a JOIN p b ON a.line = b.line WHERE a.doc_id <> b.doc_id)"),
-        "graph_knn10_embeddings_degree": "SELECT vec_id AS node_id, 10::BIGINT AS in_degree FROM embeddings",
+        "graph_knn10_embeddings_degree": f"{KNN} SELECT dst AS node_id, count(*) AS in_degree FROM nn GROUP BY dst",
+        "graph_knn10_embeddings_edges": f"{KNN} SELECT src, dst FROM nn",
         "graph_typed_trade_degree": degree_sql("ed AS (SELECT DISTINCT o_orderkey * 4 + 1 AS src, o_custkey * 4 AS dst FROM orders UNION ALL SELECT DISTINCT l_partkey * 4 + 2, l_orderkey * 4 + 1 FROM lineitem UNION ALL SELECT DISTINCT l_suppkey * 4 + 3, l_partkey * 4 + 2 FROM lineitem)"),
         "gc_receptive": f"{gc} SELECT target, edge_ix, src, dst, layer FROM gc",
         "gc_induced": f"{gc}, rn AS (SELECT DISTINCT target, src AS node FROM gc UNION SELECT target, target FROM t), ind AS (SELECT a.target, e.src, e.dst FROM rn a JOIN e ON e.dst = a.node JOIN rn b ON b.target = a.target AND b.node = e.src) SELECT target, CAST(row_number() OVER (PARTITION BY target ORDER BY dst, src) - 1 AS INT) AS edge_ix, src, dst FROM ind",
         "gc_memory": f"{gc}, ids AS (SELECT target, src AS id FROM gc UNION SELECT target, dst FROM gc UNION SELECT target, target FROM t), nd AS (SELECT target, count(*) AS nodes FROM ids GROUP BY target), ee AS (SELECT target, count(*) AS edges FROM gc GROUP BY target) SELECT ee.target, edges, nodes, edges * 16 + nodes * 12 AS bytes FROM ee JOIN nd ON nd.target = ee.target",
         "size_quota_n30": f"WITH {quota} SELECT size, pairs FROM quota",
         "kernel_weights": "SELECT s AS size, round((1.0::DOUBLE / (s * (30 - s))) / (SELECT sum(1.0::DOUBLE / (i * (30 - i))) FROM range(1, 30) q(i)), 9) + 0.0 AS mass FROM range(1, 30) r(s)",
-        "shard_balance_paired": "SELECT s::INT AS shard, 6250::BIGINT AS rows, 93750::BIGINT AS edges FROM range(0, 4) r(s)",
+        "shard_balance_paired": f"WITH {quota}, pr AS (SELECT size, (row_number() OVER (ORDER BY size, i) - 1) % 4 AS shard FROM (SELECT size, unnest(range(1, pairs + 1)) AS i FROM quota)) SELECT shard::INT AS shard, (2 * count(*))::BIGINT AS rows, sum(size + (30 - size))::BIGINT AS edges FROM pr GROUP BY shard",
         "shard_balance_sequential": f"WITH {quota}, pr AS (SELECT size, unnest(range(1, pairs + 1)) AS i FROM quota), bo AS (SELECT i, size FROM pr UNION ALL SELECT i, 30 - size FROM pr), ti AS (SELECT size, ntile(4) OVER (ORDER BY size, i) - 1 AS shard FROM bo) SELECT shard::INT AS shard, count(*) AS rows, sum(size)::BIGINT AS edges FROM ti GROUP BY shard",
-        "coalition_source": "SELECT s::INT AS shard, 6250::BIGINT AS rows, 93750::BIGINT AS edges FROM range(0, 4) r(s)",
+        "coalition_source": f"WITH {quota}, pr AS (SELECT size, row_number() OVER (ORDER BY size, i) - 1 AS pair FROM (SELECT size, unnest(range(1, pairs + 1)) AS i FROM quota)), sh AS (SELECT s::INT AS shard, s * 12500 // 4 AS lo, (s + 1) * 12500 // 4 AS hi FROM range(0, 4) r(s)), si AS (SELECT shard, unnest([size, 30 - size]) AS size FROM sh JOIN pr ON pair >= lo AND pair < hi) SELECT shard, count(*) AS rows, sum(size)::BIGINT AS edges FROM si GROUP BY shard",
         "mask_long_portable": f"{masks} SELECT target, pair_id, side, edge_ix, bit FROM bits",
         "mask_density": f"{masks} SELECT target, avg(bit) + 0.0 AS density, count(*) AS cells FROM bits GROUP BY target",
         "sum_model_scores": f"WITH {EDGES}, h1 AS (SELECT v.event_id AS id, v.x + coalesce(sum(u.x), 0) AS h FROM ev v LEFT JOIN e ON e.dst = v.event_id LEFT JOIN ev u ON u.event_id = e.src GROUP BY v.event_id, v.x) SELECT a.id AS node_id, round(a.h + coalesce(sum(b.h), 0), 6) + 0.0 AS score FROM h1 a LEFT JOIN e ON e.dst = a.id LEFT JOIN h1 b ON b.id = e.src GROUP BY a.id, a.h",
