@@ -7,7 +7,6 @@ learning, and the causal surrogate is a linear graph auto-encoder with a closed-
 
 from __future__ import annotations
 
-import zlib
 
 import numpy as np
 import pandas as pd
@@ -117,8 +116,8 @@ def mask_optimise(packed: DataFrame, model, rounds: int = 20, rate: float = 0.3,
 
 
 def edge_features(g: LocalGraph) -> np.ndarray:
-    """Sender, receiver and target features of each edge, a few of each, and where the edge lies."""
-    x = g.x[:, :8]
+    """Sender, receiver and target features of each edge, and where the edge lies."""
+    x = g.x
     return np.hstack([x[g.src], x[g.dst], np.repeat(x[g.v][None], len(g.src), 0), (g.dst == g.v)[:, None], np.ones((len(g.src), 1))])
 
 
@@ -127,7 +126,7 @@ def mask_network_fit(packed: DataFrame, model, rounds: int = 12, rate: float = 0
     a step. Training time counts apart from applying it."""
     theta, spark = None, packed.sparkSession
     width = packed.select(F.size(F.col("x")[0]).alias("w")).first()
-    theta = np.zeros(3 * min(8, width.w) + 2 if width else 2)
+    theta = np.zeros(3 * width.w + 2 if width else 2)
     for _ in range(rounds):
         shared = spark.sparkContext.broadcast(theta)
 
@@ -279,7 +278,3 @@ def trained_gcn_of(nodes: DataFrame, edges: DataFrame, hidden: int = 64, rounds:
 
     keep = some["src"].isin(rows["node_id"]) & some["dst"].isin(rows["node_id"])
     return train_gcn(x, at(some["src"][keep]), at(some["dst"][keep]), y, hidden, rounds)
-
-
-def stable_seed(text: str) -> int:
-    return zlib.crc32(text.encode())

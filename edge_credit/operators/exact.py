@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -60,7 +59,3 @@ def exact_small(n: int, val) -> np.ndarray:
             if not mask >> j & 1:
                 phi[j] += factorial(s) * factorial(n - s - 1) / factorial(n) * (val(mask | 1 << j) - val(mask))
     return phi
-
-
-def empty_phi() -> pd.DataFrame:
-    return pd.DataFrame({c.split()[0]: [] for c in PHI.split(", ")})

@@ -38,8 +38,29 @@ def finish(x: np.ndarray, n: int, empty: float, full: float, constraint: str) ->
     return np.append(x, full - empty - x.sum()) if constraint == "eliminate" else x
 
 
-def solve_normal(gram: np.ndarray, right: np.ndarray, n: int, empty: float, full: float, constraint: str, ridge: float = 0.0) -> np.ndarray:
-    """Solution of one target's normal equations; a singular one gets the solution of least norm."""
+def conjugate(gram: np.ndarray, right: np.ndarray, tolerance: float = 1e-12) -> np.ndarray:
+    """Conjugate gradients on normal equations, from zero, until the residual has fallen by ``tolerance`` or, at the
+    latest, after four steps a row. A singular system gets a solution too."""
+    x, left = np.zeros(len(right)), right.copy()
+    way, size = left.copy(), left @ left
+    stop = tolerance**2 * size
+    for _ in range(4 * len(right)):
+        along = gram @ way
+        bend = way @ along
+        if size <= stop or bend <= 0:
+            break
+        x += size / bend * way
+        left -= size / bend * along
+        size, before = left @ left, size
+        way = left + size / before * way
+    return x
+
+
+def solve_normal(gram: np.ndarray, right: np.ndarray, n: int, empty: float, full: float, constraint: str, ridge: float = 0.0, method: str = "direct") -> np.ndarray:
+    """Solution of one target's normal equations; a singular one gets the solution of least norm. ``method`` cg
+    iterates on them in place of a factorisation; it takes no Lagrange border, which is indefinite."""
+    if method == "cg" and constraint == "lagrange":
+        raise ValueError("conjugate gradients need a definite matrix")
     if constraint == "heavy_rows":
         gram, right = gram + HEAVY, right + HEAVY * (full - empty)
     if ridge:
@@ -48,7 +69,7 @@ def solve_normal(gram: np.ndarray, right: np.ndarray, n: int, empty: float, full
         ones = np.ones(len(gram))
         border = np.block([[gram, ones[:, None]], [ones[None], np.zeros((1, 1))]])
         return np.linalg.lstsq(border, np.append(right, full - empty), rcond=None)[0][:-1]
-    x = np.linalg.lstsq(gram, right, rcond=1e-12)[0] if len(gram) else right
+    x = conjugate(gram, right) if method == "cg" else np.linalg.lstsq(gram, right, rcond=1e-12)[0] if len(gram) else right
     return finish(x, n, empty, full, constraint)
 
 
@@ -81,21 +102,39 @@ def tiny(anchors: DataFrame) -> DataFrame:
     return anchors.where("n = 1").select("target", F.lit(0).alias("player_id"), (F.col("val_full") - F.col("val_empty")).alias("phi"))
 
 
-def normal(rows: DataFrame, anchors: DataFrame, constraint: str = "eliminate", ridge: float = 0.0) -> DataFrame:
-    """Direct solve: tasks add up their Gram matrices, one group a target adds those and solves."""
+def normal(rows: DataFrame, anchors: DataFrame, constraint: str = "eliminate", ridge: float = 0.0, method: str = "direct") -> DataFrame:
+    """Tasks add up their Gram matrices, one a target and task where its rows come together; one group a target adds
+    those, one at a time, and solves by ``method`` (direct or cg)."""
 
-    def part(target, group):
-        a, b = design(unpack(group), group["y_hat"].to_numpy(), group["wt"].to_numpy(), group["val_empty"].iloc[0], group["val_full"].iloc[0], constraint)
-        return pd.DataFrame({"target": [target], "gram": [(a.T @ a).tobytes()], "right": [(a.T @ b).tobytes()], "n": [int(group["n"].iloc[0])], "val_full": [group["val_full"].iloc[0]], "val_empty": [group["val_empty"].iloc[0]]})
+    def parts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def row(held):
+            return pd.DataFrame([{**held, "gram": held["gram"].tobytes(), "right": held["right"].tobytes()}])
+
+        held = None
+        for batch in batches:
+            for target, group in batch.groupby("target", sort=False):
+                first = group.iloc[0]
+                a, b = design(unpack(group), group["y_hat"].to_numpy(), group["wt"].to_numpy(), first["val_empty"], first["val_full"], constraint)
+                if held is not None and held["target"] == target:
+                    held["gram"] += a.T @ a
+                    held["right"] += a.T @ b
+                    continue
+                if held is not None:
+                    yield row(held)
+                held = {"target": target, "gram": a.T @ a, "right": a.T @ b, "n": int(first["n"]), "val_full": first["val_full"], "val_empty": first["val_empty"]}
+        if held is not None:
+            yield row(held)
 
     def whole(group):
-        right = np.sum([np.frombuffer(x) for x in group["right"]], axis=0)
-        gram = np.sum([np.frombuffer(x) for x in group["gram"]], axis=0).reshape(len(right), len(right))
         first = group.iloc[0]
-        return phi_frame(first["target"], solve_normal(gram, right, int(first["n"]), first["val_empty"], first["val_full"], constraint, ridge))
-
-    parts = by_target(with_anchors(rows, anchors), part, "target bigint, gram binary, right binary, n int, val_full double, val_empty double")
-    return parts.groupBy("target").applyInPandas(whole, PHI).unionByName(tiny(anchors))
+        right, gram = np.frombuffer(first["right"]).copy(), np.frombuffer(first["gram"]).copy()
+        for _, other in group.iloc[1:].iterrows():
+            right += np.frombuffer(other["right"])
+            gram += np.frombuffer(other["gram"])
+        return phi_frame(first["target"], solve_normal(gram.reshape(len(right), len(right)), right, int(first["n"]), first["val_empty"], first["val_full"], constraint, ridge, method))
+
+    shape = "target bigint, gram binary, right binary, n int, val_full double, val_empty double"
+    return with_anchors(rows, anchors).mapInPandas(parts, shape).groupBy("target").applyInPandas(whole, PHI).unionByName(tiny(anchors))
 
 
 def tsqr(rows: DataFrame, anchors: DataFrame, constraint: str = "eliminate") -> DataFrame:

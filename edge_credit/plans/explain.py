@@ -59,7 +59,7 @@ def explain(
     elif chosen == "tsqr":
         phi = solve.tsqr(rows, anchors, constraint)
     else:
-        phi = solve.normal(rows, anchors, constraint)
+        phi = solve.normal(rows, anchors, constraint, method="cg" if chosen == "cg" else "direct")
     return RunResult(gc, packed, anchors, rows, phi, chosen, report)
 
 

@@ -235,6 +235,7 @@ def queries() -> dict[str, Query]:
         "shapley_walks": lambda s, d: tidy(walks(s, d)[2], "phi"),
         "shapley_enumerate": lambda s, d: tidy(exact.shapley_enumerate(exact.game_table(receptive.pack(receptive.extract(*field(s, d, most=10)[1:]), graphs.nodes(s, d, GRAPH)), SUM)), "phi"),
         "edge_shapley_normal": sampled(solver="normal"),
+        "edge_shapley_cg": sampled(solver="cg"),
         "edge_shapley_lagrange": sampled(solver="normal", constraint="lagrange"),
         "edge_shapley_tsqr": sampled(solver="tsqr"),
         "edge_shapley_cgls": sampled(solver="cgls", how_many=10),
@@ -374,7 +375,7 @@ def oracle_sql() -> dict[str, str]:
           t AS (SELECT c_custkey * 4 AS target FROM customer ORDER BY c_custkey LIMIT 10), g AS (SELECT target, src, dst, et FROM t JOIN e ON e.dst = t.target UNION SELECT t.target, b.src, b.dst, b.et FROM t JOIN e a ON a.dst = t.target JOIN e b ON b.dst = a.src),
           gc AS (SELECT target, src, dst, CAST(dense_rank() OVER (PARTITION BY target ORDER BY et) - 1 AS INT) AS player_id, (src % 4 + 1)::DOUBLE AS x FROM g), """ + WALKS + " SELECT target, player_id, phi FROM phi",
     }
-    for name in ("shapley_walks", "edge_shapley_normal", "edge_shapley_lagrange", "edge_shapley_tsqr", "edge_shapley_random_sizes", "edge_shapley_bernoulli", "baseline_single_task"):
+    for name in ("shapley_walks", "edge_shapley_normal", "edge_shapley_cg", "edge_shapley_lagrange", "edge_shapley_tsqr", "edge_shapley_random_sizes", "edge_shapley_bernoulli", "baseline_single_task"):
         out[name] = phi
     for name in ("edge_shapley_cgls", "edge_shapley_fused"):
         out[name] = f"{fields_sql(how_many=10)}, {WALKS} SELECT target, player_id, phi FROM phi"

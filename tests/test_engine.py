@@ -139,7 +139,7 @@ def test_solvers_and_partitions_agree(spark, sf_dir):
         assert got.keys() == first.keys() and max(abs(got[k] - first[k]) for k in first) < 1e-5
 
 
-@pytest.mark.parametrize("name", ["shapley_walks", "shapley_enumerate", "edge_shapley_normal", "edge_shapley_bernoulli", "gc_receptive", "gc_induced", "players_by_day", "players_by_etype", "fidelity_plus_minus", "mask_long_portable", "gcn_scores", "stream_daily"])
+@pytest.mark.parametrize("name", ["shapley_walks", "shapley_enumerate", "edge_shapley_normal", "edge_shapley_cg", "edge_shapley_bernoulli", "gc_receptive", "gc_induced", "players_by_day", "players_by_etype", "fidelity_plus_minus", "mask_long_portable", "gcn_scores", "stream_daily"])
 def test_queries_equal_sql(spark, sf_dir, name):
     con = duckdb.connect()
     for t in ("customer", "orders", "lineitem", "events"):

@@ -60,3 +60,14 @@ def test_any_object_with_classes_is_scored():
     g = star_of_stars(400)
     masks = mask_block(400, 40, 1, 7, 0, 20)[0]
     assert models.value(Degree(), g, masks, 0, batch=7).tolist() == masks[:, :100].sum(1).tolist()
+
+
+def test_conjugate_gradients_solve_normal_equations():
+    from edge_credit.operators import solve
+
+    a, b = np.random.default_rng(2).normal(size=(200, 30)), np.random.default_rng(3).normal(size=200)
+    gram, right = a.T @ a, a.T @ b
+    assert np.allclose(solve.conjugate(gram, right), np.linalg.solve(gram, right))
+    assert solve.conjugate(np.zeros((3, 3)), np.zeros(3)).tolist() == [0, 0, 0] and len(solve.conjugate(np.zeros((0, 0)), np.zeros(0))) == 0
+    with pytest.raises(ValueError):
+        solve.solve_normal(gram, right, 31, 0.0, 1.0, "lagrange", method="cg")
