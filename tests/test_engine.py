@@ -213,3 +213,24 @@ def test_stream_threads_equal_lag(spark, sf_dir, tmp_path):
 
     want = events.withColumn("src", F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))).where("src is not null").select("user_id", "src", F.col("event_id").alias("dst")).collect()
     assert sorted(map(tuple, got)) == sorted(map(tuple, want))
+
+
+def bare_rank(n, target):
+    sizes = kernel.pair_sizes(n, max(40, 4 * n), "proportional", 1, target)
+    bits = np.array([kernel.draw(n, int(s), 1, target, p) for p, s in enumerate(sizes)], float)
+    return np.linalg.matrix_rank(bits[:, :-1] - bits[:, -1:])
+
+
+def test_draws_that_leave_values_open_are_made_anew(spark):
+    n = 10
+    target = next(t for t in range(1, 3000) if bare_rank(n, t) < n - 1)
+    bits, _ = kernel.mask_block(n, 40, 1, target, 0, 20)
+    assert np.linalg.matrix_rank(bits[:, :-1].astype(float) - bits[:, -1:]) == n - 1
+    assert (kernel.mask_block(n, 40, 1, target, 5, 9)[0] == bits[10:18]).all()
+    edges = spark.createDataFrame([(target + i, target + i // 4) for i in range(1, n + 1)], "src long, dst long")
+    nodes = spark.createDataFrame([(target + i, [float(i * i)], 0) for i in range(n + 1)], "node_id long, x array<double>, y int")
+    targets = spark.createDataFrame([(target,)], "target long")
+    for solver in ("normal", "tsqr", "cg", "fused"):
+        run = explain(edges, nodes, targets, SUM, solver=solver)
+        want = {r.player_id: r.phi for r in exact.shapley_walks(receptive.group_players(run.gc), nodes).collect()}
+        assert all(abs(r.phi - want[r.player_id]) < 1e-6 for r in run.phi.collect()) and len(want) == run.packed.first().n
