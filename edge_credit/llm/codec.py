@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 # Fixed value: the public pattern by which byte-level BPE splits a text before any merge.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
-UNSURE_SPACE = re.compile(r"(?:\s|^) (?!\S)").search
+UNSURE_SPACE = re.compile(r" (?!\S)(?<!\S )").search  # begins with the blank, which a search finds fast
 LITTLE = sys.byteorder == "little" and array("I").itemsize == 4
 
 
@@ -104,6 +104,9 @@ class FragmentCodec:
 
     def encode_chunk(self, chunk: str) -> bytes:
         """Ids of a text by its word pieces; where it has more than one, they are remembered too."""
+        word = chunk[1:] if chunk[0] == " " else chunk
+        if word.isascii() and word.isalpha():
+            return self.encode_piece(chunk)
         pieces = self.pieces(chunk)
         if len(pieces) == 1:
             return self.encode_piece(chunk)

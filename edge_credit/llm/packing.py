@@ -33,11 +33,14 @@ def best_cuts(places: np.ndarray, costs: np.ndarray, window: int) -> list[int]:
     """Places at which windows end, the last included. ``places`` rise from 0 by ``window`` at most each;
     ``costs`` is what ending a window there costs."""
     powers = [1 << k for k in range(window.bit_length()) if 1 << k < window]
-    exact: dict[int, list[int]] = {}
-    for p in powers:
-        at = np.searchsorted(places, places - p)
-        for j in np.flatnonzero((at < len(places)) & (places[np.minimum(at, len(places) - 1)] == places - p)).tolist():
-            exact.setdefault(j, []).append(int(at[j]))
+    index = np.full(int(places[-1]) + 1, -1, np.int32)
+    index[places] = np.arange(len(places))
+    found = [index[np.maximum(places - p, 0)] for p in powers]
+    ends = [np.flatnonzero((places >= p) & (at >= 0)) for p, at in zip(powers, found, strict=True)]
+    exact_end = np.concatenate([*ends, [0]]).astype(np.int64)
+    exact_start = np.concatenate([*(at[j] for at, j in zip(found, ends, strict=True)), [0]]).astype(np.int64)
+    order = np.argsort(exact_end[:-1], kind="stable")
+    exact_end, exact_start, met = [*exact_end[order].tolist(), -1], exact_start[order].tolist(), 0
     place, cost = places.tolist(), costs.tolist()
     total, came = [0] * len(place), [0] * len(place)
     queue: deque[tuple[int, int]] = deque([(0, 0)])  # (cost so far + position, index), rising in both
@@ -46,10 +49,11 @@ def best_cuts(places: np.ndarray, costs: np.ndarray, window: int) -> list[int]:
         while place[queue[0][1]] < end - window:
             queue.popleft()
         best, start = queue[0][0] + window - end, queue[0][1]
-        if j in exact:
-            for i in exact[j]:
-                if total[i] < best:
-                    best, start = total[i], i
+        while exact_end[met] == j:
+            i = exact_start[met]
+            met += 1
+            if total[i] < best:
+                best, start = total[i], i
         best += cost[j]
         total[j], came[j] = best, start
         key = best + end
