@@ -29,6 +29,8 @@ from pyspark.sql import DataFrame
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 UNSURE_SPACE = re.compile(r" (?!\S)(?<!\S )").search  # begins with the blank, which a search finds fast
+#: Chunks of text whose ids a codec remembers, in each of two generations; some 160 bytes each.
+REMEMBER = 1 << 19
 LITTLE = sys.byteorder == "little" and array("I").itemsize == 4
 
 
@@ -63,7 +65,7 @@ class Remembered(dict):
 class FragmentCodec:
     """Encoder and decoder of one vocabulary file; ids are little-endian unsigned 32-bit bytes."""
 
-    def __init__(self, path: str, forced: bool = True, remember: int = 1 << 19):
+    def __init__(self, path: str, forced: bool = True, remember: int = REMEMBER):
         self.forced = forced
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
@@ -133,15 +135,15 @@ class FragmentCodec:
         return b"".join(map(self.token_bytes.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
 
 
-_CODECS: dict[tuple[str, bool], FragmentCodec] = {}
+_CODECS: dict[tuple[str, bool, int], FragmentCodec] = {}
 
 
-def codec(path: str, forced: bool = True) -> FragmentCodec:
+def codec(path: str, forced: bool = True, remember: int = REMEMBER) -> FragmentCodec:
     """The codec of a vocabulary file, built once for each Python worker. Without ``forced``, word pieces are
-    merged whole; the ids are the same."""
-    if (path, forced) not in _CODECS:
-        _CODECS[path, forced] = FragmentCodec(path, forced)
-    return _CODECS[path, forced]
+    merged whole; the ids are the same, whatever is remembered."""
+    if (path, forced, remember) not in _CODECS:
+        _CODECS[path, forced, remember] = FragmentCodec(path, forced, remember)
+    return _CODECS[path, forced, remember]
 
 
 def encode_documents(documents: DataFrame, vocabulary: str, decode: bool = True, rows_at_once: int = 256) -> DataFrame:

@@ -24,7 +24,8 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from edge_credit.llm.codec import codec
+from edge_credit.llm.codec import REMEMBER, codec
+from edge_credit.llm.support import frugal
 
 SENTENCE_ENDS = (".", "!", "?", "\n", "。", "！", "？")
 
@@ -84,13 +85,14 @@ def candidate_places(ids: np.ndarray, document_ends: np.ndarray, ends_sentence:
 
 
 def pack_documents(
-    documents: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, sentence_cost: int = 8, split_cost: int = 64, segment_tokens: int = 1 << 20, rows_at_once: int = 256
+    documents: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, sentence_cost: int = 8, split_cost: int = 64, segment_tokens: int = 1 << 20, rows_at_once: int = 256, remember: int = REMEMBER
 ) -> DataFrame:
     """One row for each piece: ``doc_id, start, length, doc_tokens, sequence_id, offset, ids`` (ids as binary,
-    little-endian unsigned 32-bit). Every id of every document, its closing ``end_id`` included, is in one piece."""
+    little-endian unsigned 32-bit). Every id of every document, its closing ``end_id`` included, is in one piece.
+    ``remember`` bounds the codec's memory; it changes no id."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(vocabulary, forced=False)
+        own = codec(vocabulary, forced=False, remember=remember)
         ends_sentence = np.array([t.decode("utf-8", "ignore").endswith(SENTENCE_ENDS) for t in own.token_bytes])
         closing = np.array([end_id], "<u4").tobytes()
         task = TaskContext.get()
@@ -131,4 +133,4 @@ def pack_documents(
             yield emit(keys, streams)
 
     shape = "doc_id bigint, start bigint, length bigint, doc_tokens bigint, sequence_id bigint, offset bigint, ids binary"
-    return documents.selectExpr("cast(doc_id as bigint) as doc_id", "cast(text as string) as text").mapInArrow(work, shape)
+    return documents.selectExpr("cast(doc_id as bigint) as doc_id", "cast(text as string) as text").mapInArrow(frugal(work), shape)
